@@ -838,7 +838,7 @@ def stream_window_catalogue(spark, sf_dir):
     """The windowed catalogue of a stream of event files, run to its end."""
     events = collections.load(spark, sf_dir, "events")
     stream = upkeep.read_events(spark, sf_dir, events.schema, "events.parquet")
-    found = upkeep.windowed_catalogue(stream, "1 day", "3650 days", 2).select("start", "gram", "n_strings")
+    found = upkeep.windowed_catalogue(stream, "1 day", "3650 days", 2).select(upkeep.without_zone(F.col("start")).alias("start"), "gram", "n_strings")
     name = f"panes_{fresh_path(spark, 'x')[-12:]}"
     started = found.writeStream.format("memory").queryName(name).outputMode("complete").trigger(availableNow=True)
     run = started.option("checkpointLocation", fresh_path(spark, "stream")).start()

@@ -20,8 +20,19 @@ def event_text() -> Column:
 
 
 def read_events(spark: SparkSession, path: str, schema, glob: str = "*.parquet", files: int = 1) -> DataFrame:
-    """A stream of event files of a folder."""
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).option("pathGlobFilter", glob).parquet(path)
+    """A stream of event files of a folder, with ``ts`` as an instant.
+
+    Times without a zone are read as UTC, whatever the session's zone, so panes start at UTC midnight.
+    """
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", files).option("pathGlobFilter", glob).parquet(path)
+    if schema["ts"].dataType.typeName() == "timestamp_ntz":
+        stream = stream.withColumn("ts", F.from_utc_timestamp(F.col("ts").cast("timestamp"), F.current_timezone()))
+    return stream
+
+
+def without_zone(instant: Column) -> Column:
+    """The UTC reading of an instant as a time without a zone."""
+    return F.to_utc_timestamp(instant, F.current_timezone()).cast("timestamp_ntz")
 
 
 def gram_rows(events: DataFrame, depth: int, *keep: str) -> DataFrame:
