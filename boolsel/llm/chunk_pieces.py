@@ -25,6 +25,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F, types as T
 
+from boolsel.llm.columns import safe_names
 from boolsel.llm.words import slices
 
 SIGN = "▁"
@@ -57,18 +58,21 @@ class ChunkTable:
         if any(crosses(self.model.id_to_piece(i)) for i in range(self.model.get_piece_size())):
             raise ValueError("a piece of this model reaches across words")
         lone = self.model.piece_to_id(SIGN)  # the library yields nothing when given the empty string
-        self.lone = (str(lone).encode(), np.array([lone], "<i4").tobytes())
+        self.lone = [lone]
         self.young: dict[str, tuple[bytes, bytes]] = {}
         self.old: dict[str, tuple[bytes, bytes]] = {}
 
+    def segment(self, words: list[str]) -> list[list[int]]:
+        """Ids of marked words."""
+        found = self.model.encode(words, num_threads=1)
+        return [x if w else self.lone for w, x in zip(words, found, strict=True)]
+
     def _add(self, words: set[str]) -> dict[str, tuple[bytes, bytes]]:
         """Enter new words in the table; the long ones are only returned."""
         fresh = [w for w in words if w not in self.old]
-        segmented = self.model.encode(fresh, num_threads=1)
+        segmented = self.segment(fresh)
         got = {w: (",".join(map(str, x)).encode(), np.array(x, "<i4").tobytes()) for w, x in zip(fresh, segmented, strict=True)}
         got |= {w: self.old[w] for w in words if w in self.old}
-        if "" in words:
-            got[""] = self.lone
         self.young.update((w, x) for w, x in got.items() if len(w) <= LONGEST)
         return got
 
@@ -106,8 +110,11 @@ def encode_decode(docs: DataFrame, model: str, text: str = "text", want: tuple[s
     p_ids are the ids, p_n their number, p_ids_sha the digest of their print, p_text what they
     decode to and p_text_sha its digest.
     """
-    keep = docs.columns if carry is None else carry
-    source = docs.select(*[F.col(f"`{c}`") for c in keep], F.coalesce(F.col(f"`{text}`"), F.lit("")).alias("p_source"))
+    names = docs.columns if carry is None else carry
+    safe = dict(zip(docs.columns, safe_names(docs.columns, (text,)), strict=True))
+    docs = docs.toDF(*safe_names(docs.columns, (text,)))
+    keep = list(docs.columns) if carry is None else [safe[c] for c in carry]
+    source = docs.select(*keep, F.coalesce(F.col(f"`{text}`"), F.lit("")).alias("p_source"))
     added = [a for a in _ADDED if a[0] in want]
     schema = T.StructType([docs.schema[c] for c in keep])
     for name, _, kind in added:
@@ -133,7 +140,7 @@ def encode_decode(docs: DataFrame, model: str, text: str = "text", want: tuple[s
                 columns = [part.column(i) for i in range(part.num_columns - 1)]
                 yield pa.RecordBatch.from_arrays([*columns, *[pa.array(got[n], kind) for n, kind, _ in added]], [*keep, *[a[0] for a in added]])
 
-    return source.mapInArrow(run, schema)
+    return source.mapInArrow(run, schema).toDF(*names, *[a[0] for a in added])
 
 
 def distinct_chunks(docs: DataFrame, model: str, text: str = "text") -> DataFrame:
@@ -145,8 +152,9 @@ def distinct_chunks(docs: DataFrame, model: str, text: str = "text") -> DataFram
                 yield pa.RecordBatch.from_arrays([pa.array(sorted({c for x in part.column(0).to_pylist() if x for c in chunks(x)}), pa.string())], ["chunk"])
 
     def segment(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = table(model).model
+        own = table(model)
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(own.encode(batch.column(0).to_pylist(), num_threads=1), pa.list_(pa.int32()))], ["chunk", "ids"])
+            found = own.segment(batch.column(0).to_pylist())
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int32()))], ["chunk", "ids"])
 
     return docs.select(F.col(f"`{text}`").alias("t")).mapInArrow(find, "chunk string").distinct().mapInArrow(segment, "chunk string, ids array<int>")

@@ -123,14 +123,7 @@ OPERATORS = (
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = {f.__name__: f for f in OPERATORS}
-    try:
-        import corpus_pipeline
-    except ModuleNotFoundError as missing:
-        if missing.name != "corpus_pipeline":
-            raise
-        return found
-    return found | {"pipeline": corpus_pipeline.run}
+    return {f.__name__: f for f in OPERATORS}
 
 
 def oracle_sql() -> dict[str, str]:

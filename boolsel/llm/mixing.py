@@ -13,14 +13,15 @@ Nothing depends on one task holding a source: positions and ranks are running su
 buckets plus sums over the buckets' totals.
 
 Defined results: a null text has size 0; a null source is the last one; documents of size 0 are
-taken 0 times; equal rows are interchangeable; an empty table gives an empty result. Columns used
-inside carry the prefix ``m_``.
+taken 0 times; equal rows are interchangeable; an empty table gives an empty result. Other columns
+of any names pass through ``mixed``; those used inside carry the prefix ``m_``.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
+from boolsel.llm.columns import shielded
 from boolsel.llm.words import WORD
 from boolsel.plans.scratch import materialise
 
@@ -173,6 +174,10 @@ def mix_documents(docs: DataFrame, key: str = "doc_id", text: str = "text", sour
 
 def mixed(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", block: int = BLOCK) -> DataFrame:
     """The documents as often as the mix takes them: their taken share of their size, rounded."""
+    return shielded(docs, (key, text, source), lambda d: _mixed(d, key, text, source, block))
+
+
+def _mixed(docs: DataFrame, key: str, text: str, source: str, block: int) -> DataFrame:
     numbered = materialise(docs.withColumn("m_row", F.monotonically_increasing_id()), "numbered")
     sized = numbered.select(F.col(f"`{key}`").alias("m_key"), F.col(f"`{source}`").alias("source"), word_count(F.col(f"`{text}`")).alias("size"), "m_row")
     taken = mix(materialise(sized, "sizes"), "m_key", block)[0]

@@ -10,8 +10,8 @@ The thresholds are then joined to the documents on their group.
 
 Defined results: a null text has no words and fails the base rules; null languages and sources
 form groups of their own; repeated rows are measured and judged alike; an empty table gives an
-empty result. Columns of the input other than ``text``, ``lang`` and ``source`` pass through
-untouched; the columns this module adds carry the prefix ``q_`` until the query renames them.
+empty result. ``keep_good`` passes columns of any other names through untouched; the columns that
+the other functions add carry the prefix ``q_``.
 """
 
 from __future__ import annotations
@@ -23,6 +23,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window, functions as F, types as T
 
+from boolsel.llm.columns import shielded
 from boolsel.llm.words import BLANK, byte_words, slices
 from boolsel.plans.scratch import materialise
 
@@ -249,4 +250,4 @@ def apply_rules(docs: DataFrame, carry: list[str] | None = None) -> DataFrame:
 
 def keep_good(docs: DataFrame) -> DataFrame:
     """The documents that the rules keep, with the columns they came with."""
-    return apply_rules(docs).where("q_kept").select(*[F.col(f"`{c}`") for c in docs.columns])
+    return shielded(docs, ("text", "lang", "source"), lambda d: apply_rules(d).where("q_kept").select(*d.columns))

@@ -14,8 +14,8 @@ copies has already made.
 
 Defined results: a null text is empty; rows with equal texts share a blob and its findings;
 offsets count code points, ends exclusive; texts without a match yield empty findings; an empty
-table yields an empty ledger and result. The input may have any further columns; those added
-carry the prefix ``b_``.
+table yields an empty ledger and result. The input may have any further columns, which
+``without_secrets`` passes through; those added carry the prefix ``b_``.
 """
 
 from __future__ import annotations
@@ -26,6 +26,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
 
+from boolsel.llm.columns import shielded
 from boolsel.plans.scratch import fresh_path
 
 
@@ -166,6 +167,10 @@ def redact(text: Column, spans: Column, mark: str = "[secret]") -> Column:
 
 def without_secrets(docs: DataFrame, text: str = "text", length: str | None = "n_chars") -> DataFrame:
     """The documents with secrets replaced, and ``length`` (if there is such a column) set anew."""
+    return shielded(docs, [text, *([length] if length else [])], lambda d: _without_secrets(d, text, length))
+
+
+def _without_secrets(docs: DataFrame, text: str, length: str | None) -> DataFrame:
     ledger = BlobLedger(docs.sparkSession)
     ledger.update(docs, text)
     found = ledger.rows().where(F.size("spans") > 0).select(F.col("blob").alias("b_blob"), F.col("spans").alias("b_spans"))

@@ -15,7 +15,8 @@ and a bucket too large for one task is cut into blocks whose pairs are dealt out
 
 Defined results: a null or wordless text has fingerprint zero and is linked like any other;
 repeated rows fall in the same class; a null id takes part but never names a class that has
-other ids; an empty table gives an empty result. Added columns carry the prefix ``s_``.
+other ids; an empty table gives an empty result. Other columns of any names pass through ``keep_one``;
+added ones carry the prefix ``s_``.
 """
 
 from __future__ import annotations
@@ -28,6 +29,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, functions as F, types as T
 
+from boolsel.llm.columns import shielded
 from boolsel.llm.components import connected_components
 from boolsel.llm.words import byte_words, slices
 from boolsel.plans.scratch import materialise
@@ -240,6 +242,10 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
 
 def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The documents with one of each class left: its least key, and one row of that."""
+    return shielded(docs, (key, text), lambda d: _keep_one(d, key, text))
+
+
+def _keep_one(docs: DataFrame, key: str, text: str) -> DataFrame:
     numbered = docs.withColumn("s_row", F.monotonically_increasing_id())
     printed = materialise(with_fingerprints(numbered, text), "fingerprints")
     rank = F.struct(F.col(f"`{key}`").isNull().alias("none"), F.col(f"`{key}`").alias("key"), F.col("s_row").alias("row"))
