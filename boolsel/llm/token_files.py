@@ -35,9 +35,8 @@ from boolsel.llm.words import slices
 MAGIC = "S8BTOK1"
 BLOCK_IDS = 1 << 20
 #: Parts of texts that a worker remembers, twice over; a longer part is never kept.
-REMEMBERED, LONGEST = 300_000, 64
+REMEMBERED, LONGEST = 400_000, 64
 _CUT = re.compile(r" (?=\S)")
-_ENDS = frozenset(".,;:!?")
 
 
 def _byte_letters() -> dict[int, str]:
@@ -58,24 +57,41 @@ class PartEncoder:
         self.model = self.tokenizer.model
         self.before = self.tokenizer.pre_tokenizer
         self.letters = _byte_letters()
+        self.space = " ".translate(self.letters)
+        self.marks = {m: self._ids([m]) for m in ".,;:!?"}
         self.young: dict[str, bytes | None] = {}
         self.old: dict[str, bytes | None] = {}
 
-    def _part(self, text: str) -> bytes:
-        word, piece = text[1:], text.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.letters)
-        plain = text[:1] == " " and max(word, default="￿") < "ɐ"
-        if plain and word.isalpha():
-            pieces = [piece]
-        elif plain and word[-1] in _ENDS and word[:-1].isalpha():
-            pieces = [piece[:-1], piece[-1]]
-        else:
-            pieces = [p for p, _ in self.before.pre_tokenize_str(text)]
+    def _ids(self, pieces: list[str]) -> bytes:
         return array("I", [t.id for p in pieces for t in self.model.tokenize(p)]).tobytes()
 
+    def _part(self, text: str) -> bytes:
+        """Ids of any part of a text, cut by the tokenizer's own rules."""
+        return self._ids([p for p, _ in self.before.pre_tokenize_str(text)])
+
+    def _word(self, word: str) -> bytes:
+        """Ids of a space and a word of letters of the first Unicode blocks: a single piece."""
+        piece = word if word.isascii() else word.encode().decode("latin-1").translate(self.letters)
+        return self._ids([self.space + piece])
+
     def _after_space(self, word: str) -> bytes | None:
-        """Ids of a space and the word; None if the text must be cut with care around it."""
+        """Ids of a space and the word; None if the text must be cut with care around it.
+
+        A word with a mark after it is two pieces, of which the word is mostly known already.
+        """
         if not word or word[0].isspace() or word[-1].isspace():
             return None
+        if word.isascii() or max(word) < "ɐ":
+            if word.isalpha():
+                return self._word(word)
+            stem, mark = word[:-1], word[-1]
+            if mark in self.marks and stem.isalpha():
+                known = self.young.get(stem) or self.old.get(stem)
+                if known is None:
+                    known = self._word(stem)
+                    if len(stem) <= LONGEST:
+                        self.young[stem] = known
+                return known + self.marks[mark]
         return self._part(f" {word}")
 
     def encode(self, text: str) -> bytes:
