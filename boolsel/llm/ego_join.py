@@ -26,10 +26,10 @@ from math import sqrt
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
-from pyspark.sql import Column, DataFrame, Window, functions as F
+from pyspark.sql import Column, DataFrame, functions as F, types as T
 
 from boolsel.llm.components import connected_components
+from boolsel.plans.ranking import with_rank
 from boolsel.plans.scratch import materialise
 
 COSINE = 0.95
@@ -37,7 +37,8 @@ BLOCK, FANOUT, DIRECTIONS, SAMPLE = 1024, 8, 8, 4096
 
 
 def _packed(vectors: DataFrame, key: str, vector: str) -> DataFrame:
-    """Rows (key, v_raw): the doubles of a valid vector in binary, else null."""
+    """Rows (key, v_raw): the numbers of a valid vector in binary as wide as they came, else null."""
+    width = _width(vectors, vector)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -49,71 +50,60 @@ def _packed(vectors: DataFrame, key: str, vector: str) -> DataFrame:
             for lo, hi in zip(upto - sizes, upto, strict=True):
                 row = values[lo:hi]
                 size = float(np.abs(row).max(initial=0.0))
-                out.append(row.tobytes() if 0.0 < size < np.inf else None)
+                out.append(row.astype(width).tobytes() if 0.0 < size < np.inf else None)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.binary())], [key, "v_raw"])
 
     return vectors.select(key, F.col(vector).alias("v_vector")).mapInArrow(run, f"{key} bigint, v_raw binary")
 
 
-def _unit(rows: list[bytes]) -> np.ndarray:
-    m = np.frombuffer(b"".join(rows), "<f8").reshape(len(rows), -1)
+def _width(vectors: DataFrame, vector: str) -> str:
+    return "<f4" if vectors.schema[vector].dataType.elementType == T.FloatType() else "<f8"
+
+
+def _unit(rows: list[bytes], width: str, n: int | None = None) -> np.ndarray:
+    """Unit vectors in double precision, a row to each."""
+    m = np.frombuffer(b"".join(rows), width).astype(np.float64).reshape(n or len(rows), -1)
     m = m / np.abs(m).max(axis=1, keepdims=True)
     return m / np.sqrt(np.einsum("ij,ij->i", m, m))[:, None]
 
 
-def _directions(distinct: DataFrame) -> np.ndarray:
+def _directions(distinct: DataFrame, width: str) -> np.ndarray:
     """Leading principal directions of a bounded sample of the unit vectors."""
     rows = distinct.orderBy(F.xxhash64("v_raw"), "v_raw").select("v_raw").limit(SAMPLE).collect()
-    m = _unit([bytes(r[0]) for r in rows])
+    m = _unit([bytes(r[0]) for r in rows], width)
     _, axes = np.linalg.eigh(np.cov(m, rowvar=False) + 1e-12 * np.eye(m.shape[1]) if len(m) > 1 else np.eye(m.shape[1]))
     return np.ascontiguousarray(axes[:, ::-1][:, : min(DIRECTIONS, m.shape[1])])
 
 
-_LAID = "shard int, run int, at int, v_raw binary, v_own bigint, v_copies bigint, lo array<double>, hi array<double>, units binary, copies binary"
-
-
-def _in_grid_order(distinct: DataFrame, axes: np.ndarray, eps: float) -> DataFrame:
-    """Distinct vectors and their blocks in epsilon grid order: rows with ``at``, and block rows without."""
+def _in_grid_order(distinct: DataFrame, axes: np.ndarray, eps: float, width: str) -> DataFrame:
+    """The distinct vectors with their places: ``seq`` in epsilon grid order and ``spots`` on the axes."""
 
     def project(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if batch.num_rows:
-                spots = _unit(batch.column("v_raw").to_pylist()) @ axes
+                spots = _unit(batch.column("v_raw").to_pylist(), width) @ axes
                 cells = np.floor(spots / eps).astype(np.int64)
                 listed = [pa.array(list(x), pa.list_(t)) for x, t in ((cells, pa.int64()), (spots, pa.float64()))]
                 yield pa.RecordBatch.from_arrays([*batch.columns, *listed], [*batch.schema.names, "cells", "spots"])
 
     placed = distinct.mapInArrow(project, "v_raw binary, v_own bigint, v_copies bigint, cells array<bigint>, spots array<double>")
-    ordered = placed.repartitionByRange("cells", "spots", "v_raw").sortWithinPartitions("cells", "spots", "v_raw")
-
-    def lay(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shard, run = TaskContext.get().partitionId(), 0
-        held: list[dict] = []
-
-        def close() -> Iterator[pa.RecordBatch]:
-            n = len(held)
-            spots = np.array([r["spots"] for r in held])
-            raw = [r["v_raw"] for r in held]
-            none = [None] * n
-            columns = {
-                "shard": [shard] * (n + 1), "run": [run] * (n + 1), "at": [*range(n), None], "v_raw": [*raw, None],
-                "v_own": [*[r["v_own"] for r in held], None], "v_copies": [*[r["v_copies"] for r in held], None],
-                "lo": [*none, spots.min(axis=0).tolist()], "hi": [*none, spots.max(axis=0).tolist()],
-                "units": [*none, _unit(raw).tobytes()], "copies": [*none, np.array([r["v_copies"] for r in held], "<i8").tobytes()],
-            }
-            types = [pa.int32()] * 3 + [pa.binary(), pa.int64(), pa.int64(), pa.list_(pa.float64()), pa.list_(pa.float64()), pa.binary(), pa.binary()]
-            yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(columns.values(), types, strict=True)], list(columns))
+    return with_rank(placed, ["cells", "spots", "v_raw"], "seq").drop("cells").withColumn("block", F.expr(f"seq div {BLOCK}"))
+
 
+def _packed_blocks(numbered: DataFrame) -> DataFrame:
+    """A row per block: its vectors in order in one binary, and their counts in another."""
+    member = F.struct("seq", "v_raw", "v_copies")
+    grouped = numbered.groupBy("block").agg(F.sort_array(F.collect_list(member)).alias("m"))
+    lists = grouped.select("block", F.col("m.v_raw").alias("rows"), F.col("m.v_copies").alias("copies"))
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.select(["v_raw", "v_own", "v_copies", "spots"]).to_pylist():
-                held.append(row)
-                if len(held) == BLOCK:
-                    yield from close()
-                    held, run = [], run + 1
-        if held:
-            yield from close()
+            for i in range(batch.num_rows):
+                block, rows, copies = (batch.column(c)[i].as_py() for c in range(3))
+                packed = [pa.array([block], pa.int64()), pa.array([b"".join(rows)], pa.binary()), pa.array([np.array(copies, "<i8").tobytes()], pa.binary())]
+                yield pa.RecordBatch.from_arrays(packed, ["block", "rows", "copies"])
 
-    return materialise(ordered.mapInArrow(lay, _LAID), "grid")
+    return materialise(lists.mapInArrow(pack, "block bigint, rows binary, copies binary"), "blocks")
 
 
 def _apart(x: str, y: str, directions: int) -> Column:
@@ -125,6 +115,10 @@ def _apart(x: str, y: str, directions: int) -> Column:
     return total
 
 
+def _children(node: str, steps: Column) -> Column:
+    return F.explode(F.transform(steps, lambda s: F.col(node) * FANOUT + s)).alias(node)
+
+
 def _near_pairs(boxes: DataFrame, leaves: int, directions: int, eps: float) -> DataFrame:
     """Pairs (x, y), x <= y, of blocks whose boxes are within eps, by descent from the root."""
     tops = 0
@@ -138,14 +132,13 @@ def _near_pairs(boxes: DataFrame, leaves: int, directions: int, eps: float) -> D
         node = F.expr(f"block div {FANOUT**level}L")
         own = boxes.groupBy(node.alias("node")).agg(*least)
         own = own.select("node", F.array(*[f"l{i}" for i in range(directions)]).alias("lo"), F.array(*[f"h{i}" for i in range(directions)]).alias("hi"))
-        child = lambda c: (F.col(c) * FANOUT + F.explode(steps)).alias(c)
-        pairs = pairs.select(child("x"), "y").select("x", child("y")).where("x <= y")
+        pairs = pairs.select(_children("x", steps), "y").select("x", _children("y", steps)).where("x <= y")
         joined = pairs.join(own.alias("a"), F.col("x") == F.col("a.node")).join(own.alias("b"), F.col("y") == F.col("b.node"))
         pairs = materialise(joined.where(_apart("a", "b", directions) <= eps * eps + 1e-9).select("x", "y"), "intervals")
     return pairs
 
 
-def _linked(cosine: float):
+def _linked(cosine: float, width: str):
     """Over block pairs: rows (a, b) of a spanning forest of the links, and (a, add) of links counted."""
 
     def forest(near: np.ndarray, rows: np.ndarray, cols: np.ndarray, same: bool) -> list[tuple[int, int]]:
@@ -179,7 +172,7 @@ def _linked(cosine: float):
             for i in range(batch.num_rows):
                 x, y, ux, uy, cx, cy = (batch.column(c)[i].as_py() for c in range(6))
                 cx, cy = np.frombuffer(cx, "<i8"), np.frombuffer(cy, "<i8")
-                a, b = np.frombuffer(ux, "<f8").reshape(len(cx), -1), np.frombuffer(uy, "<f8").reshape(len(cy), -1)
+                a, b = _unit([ux], width, len(cx)), _unit([uy], width, len(cy))
                 near = a @ b.T >= cosine
                 same = x == y
                 if same:
@@ -215,21 +208,19 @@ def linked_vectors(vectors: DataFrame, key: str = "vec_id", vector: str = "embed
     fit = F.coalesce(F.length("v_raw") == longest, F.lit(False))
     distinct = packed.where(fit).groupBy("v_raw").agg(F.min(key).alias("v_own"), F.count("*").alias("v_copies"))
     distinct = materialise(distinct, "distinct")
-    axes = _directions(distinct)
-    laid = _in_grid_order(distinct, axes, eps)
-    runs = laid.where("at is null").groupBy("shard").agg(F.count("*").alias("n"))
-    shards = runs.select("shard", (F.sum("n").over(Window.orderBy("shard")) - F.col("n")).alias("first"))
-    numbered = laid.join(shards, "shard").withColumn("block", F.col("first") + F.col("run"))
-    blocks = numbered.where("at is null").select("block", "lo", "hi", "units", "copies")
-    leaves = blocks.select("block").count()
-    pairs = _near_pairs(blocks.select("block", "lo", "hi"), leaves, axes.shape[1], eps)
-    side = blocks.select("block", "units", "copies")
+    width = _width(vectors, vector)
+    axes = _directions(distinct, width)
+    numbered = _in_grid_order(distinct, axes, eps, width)
+    side = _packed_blocks(numbered)
+    corner = lambda f: F.array(*[f(F.col("spots")[i]) for i in range(axes.shape[1])])
+    boxes = numbered.groupBy("block").agg(corner(F.min).alias("lo"), corner(F.max).alias("hi"))
+    pairs = _near_pairs(materialise(boxes, "boxes"), side.select("block").count(), axes.shape[1], eps)
     work = pairs.join(side.alias("a"), F.col("x") == F.col("a.block")).join(side.alias("b"), F.col("y") == F.col("b.block"))
-    work = work.select("x", "y", F.col("a.units").alias("ux"), F.col("b.units").alias("uy"), F.col("a.copies").alias("cx"), F.col("b.copies").alias("cy"))
-    found = materialise(work.mapInArrow(_linked(cosine), "a bigint, b bigint, add bigint"), "links")
+    work = work.select("x", "y", F.col("a.rows").alias("ux"), F.col("b.rows").alias("uy"), F.col("a.copies").alias("cx"), F.col("b.copies").alias("cy"))
+    found = materialise(work.mapInArrow(_linked(cosine, width), "a bigint, b bigint, add bigint"), "links")
     roots = connected_components(found.where("b is not null").select("a", "b"), "a", "b")
     adds = found.where("b is null").groupBy(F.col("a").alias("seq")).agg(F.sum("add").alias("add"))
-    entries = numbered.where("at is not null").select((F.col("block") * BLOCK + F.col("at")).alias("seq"), "v_raw", "v_own", "v_copies")
+    entries = numbered.select("seq", "v_raw", "v_own", "v_copies")
     entries = entries.join(roots, entries.seq == roots.node, "left").withColumn("root", F.coalesce("root", "seq")).drop("node")
     least = entries.groupBy("root").agg(F.min("v_own").alias("least"))
     entries = entries.join(least, "root").join(adds, "seq", "left")
