@@ -27,7 +27,7 @@ from boolsel.plans.scratch import materialise
 
 WEIGHTS, SHARE, CAP = (3, 1, 2), 1.5, 2
 BLOCK = 256
-_CHUNK, _BINS, _ROWS = 4096, 1024, 4096
+_CHUNK, _BINS, _ROWS = 4096, 1024, 256
 # The masks that swap neighbouring groups of 1, 2, 4, 8 and 16 bits.
 _SWAPS = ((1, 0x5555555555555555), (2, 0x3333333333333333), (4, 0x0F0F0F0F0F0F0F0F), (8, 0x00FF00FF00FF00FF), (16, 0x0000FFFF0000FFFF))
 
