@@ -119,14 +119,12 @@ select conv_id, count(*) n_turns, sha256(string_agg(r || chr(10) || t || chr(10)
 
 
 def _warc() -> str:
-    text = "coalesce(html, '')"
-    for p in warc.HIDDEN:
-        text = f"regexp_replace({text}, '{_quote(p)}', ' ', 'g')"
-    text = f"regexp_replace(regexp_replace({text}, '[\\n\\r\\t]', ' ', 'g'), '{_quote(warc.BREAKS)}', chr(10), 'g')"
+    text = f"translate(regexp_replace(coalesce(html, ''), '{_quote(warc.HIDDEN)}', ' ', 'g'), chr(10) || chr(13) || chr(9) || chr(12) || chr(11), '     ')"
+    text = f"regexp_replace({text}, '{_quote(warc.BREAKS)}', chr(10), 'g')"
     text = f"regexp_replace({text}, '{warc.TAG}', '', 'g')"
     for name, plain in warc.NAMED:
         text = f"replace({text}, '{name}', '{_quote(plain)}')"
-    text = f"regexp_replace(regexp_replace({text}, '[ \\f\\x0B]+', ' ', 'g'), ' ?\\n[ \\n]*', chr(10), 'g')"
+    text = f"regexp_replace(regexp_replace({text}, ' {{2,}}', ' ', 'g'), ' ?\\n[ \\n]*', chr(10), 'g')"
     text = f"trim(regexp_replace({text}, '^\\n|\\n$', '', 'g'), ' ')"
     uid = lambda k, a, b: (
         f"'<urn:uuid:' || regexp_replace(md5('{k} ' || {a} || ' ' || {b}), '(.{{8}})(.{{4}})(.{{4}})(.{{4}})(.{{12}})', '\\1-\\2-\\3-\\4-\\5') || '>'"

@@ -18,8 +18,9 @@ from pyspark.sql import Column, DataFrame, functions as F
 
 VERSION, SOFTWARE = "WARC/1.1", "boolsel-derivatives"
 DATE = "2024-01-01T00:00:00Z"
-# Patterns of what has no visible text, in the order of removal, and named characters.
-HIDDEN = (r"(?s)<!--.*?-->", r"(?is)<script\b.*?</script\s*>", r"(?is)<style\b.*?</style\s*>", r"(?is)<head\b.*?</head\s*>")
+# The pattern of what has no visible text, tags that break a line, named characters.
+HIDDEN = r"(?is)<(?:!--.*?--|script\b.*?</script\s*|style\b.*?</style\s*|head\b.*?</head\s*)>"
+BLANKS = "\n\r\t\f\x0b"
 BREAKS = r"(?i)</?(?:p|br|div|li|ul|ol|h[1-6]|tr|table|article|nav|section|header|footer|body|html|title)\b[^>]*>"
 TAG = r"<[^>]*>"
 NAMED = (("&nbsp;", " "), ("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&#39;", "'"), ("&apos;", "'"), ("&amp;", "&"))
@@ -27,14 +28,12 @@ NAMED = (("&nbsp;", " "), ("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&#39;
 
 def visible_text(html: Column) -> Column:
     """The text of a page, one line to a block element, white space closed up."""
-    text = html
-    for pattern in HIDDEN:
-        text = F.regexp_replace(text, pattern, " ")
-    text = F.regexp_replace(F.regexp_replace(text, "[\\n\\r\\t]", " "), BREAKS, "\n")
+    text = F.translate(F.regexp_replace(html, HIDDEN, " "), BLANKS, " " * len(BLANKS))
+    text = F.regexp_replace(text, BREAKS, "\n")
     text = F.regexp_replace(text, TAG, "")
     for name, plain in NAMED:
         text = F.replace(text, F.lit(name), F.lit(plain))
-    text = F.regexp_replace(F.regexp_replace(text, "[ \\f\\x0B]+", " "), " ?\\n[ \\n]*", "\n")
+    text = F.regexp_replace(F.regexp_replace(text, " {2,}", " "), " ?\\n[ \\n]*", "\n")
     return F.trim(F.regexp_replace(text, "^\\n|\\n$", ""))
 
 
@@ -62,14 +61,12 @@ def responses(pages: DataFrame, key: str = "page_id", url: str = "url", html: st
 
 def derivatives(source: DataFrame) -> DataFrame:
     """A metadata and a conversion record for each response record of ``source``."""
-    page = F.regexp_extract(F.col("block"), r"(?s)^.*?\r\n\r\n(.*)$", 1)
     rows = source.where("kind = 'response'").withColumn("w_html", F.substring(F.col("block"), F.instr("block", "\r\n\r\n") + 4, F.length("block")))
-    del page
     title = F.trim(F.regexp_replace(F.regexp_extract("w_html", r"(?is)<title[^>]*>(.*?)</title", 1), r"\s+", " "))
     links = F.regexp_count("w_html", F.lit(r"(?i)<a\b[^>]*href"))
     lines = {
         "source-record": F.col("record_id"), "source-block-digest": F.col("block_digest"), "source-payload-digest": F.col("payload_digest"),
-        "http-status": F.split_part("block", F.lit(" "), F.lit(2)), "http-content-type": F.regexp_extract("block", r"(?i)\r\nContent-Type: ([^\r\n]*)", 1),
+        "http-status": F.regexp_extract("block", r"^HTTP/\S+ (\d+)", 1), "http-content-type": F.regexp_extract("block", r"(?i)\r\nContent-Type: ([^\r\n]*)", 1),
         "payload-bytes": F.octet_length("w_html").cast("string"), "title": title, "links": links.cast("string"),
     }
     fields = F.concat(*[F.concat(F.lit(f"{k}: "), v, F.lit("\r\n")) for k, v in lines.items()])
