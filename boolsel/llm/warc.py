@@ -8,12 +8,16 @@ the source block, so a rerun writes the same ids. Everything is built from SQL f
 record leaves for the sink, where records can be concatenated to files.
 
 Defined results: a null page is an empty one and a null url an empty target; repeated rows give
-repeated records with equal ids; an empty table gives no records. The input may have any further
-columns; what is added carries the prefix ``w_`` inside.
+repeated records with equal ids; an empty table gives no records. Character references of text are
+decoded once each, by the standard's table of names (those that may stand without a semicolon
+included) or by number; white space and no-break spaces so written are spaces. The input may have
+any further columns; what is added carries the prefix ``w_`` inside.
 """
 
 from __future__ import annotations
 
+from html.entities import html5, name2codepoint
+
 from pyspark.sql import Column, DataFrame, functions as F
 
 VERSION, SOFTWARE = "WARC/1.1", "boolsel-derivatives"
@@ -23,16 +27,65 @@ HIDDEN = r"(?is)<(?:!--.*?--|script\b.*?</script\s*|style\b.*?</style\s*|head\b.
 BLANKS = "\n\r\t\f\x0b"
 BREAKS = r"(?i)</?(?:p|br|div|li|ul|ol|h[1-6]|tr|table|article|nav|section|header|footer|body|html|title)\b[^>]*>"
 TAG = r"<[^>]*>"
+# The few references that the query's SQL decodes.
 NAMED = (("&nbsp;", " "), ("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&#39;", "'"), ("&apos;", "'"), ("&amp;", "&"))
 
+SPACES = "\t\n\f\r \xa0"
+
+
+def _tables() -> tuple[str, str, str]:
+    """Names with their text and numbers 128 to 159 with theirs, as strings of a map; a pattern of names without semicolon, longest first."""
+    usual = ["amp", "nbsp", "lt", "gt", "quot", "apos", "copy", "middot", *name2codepoint]
+    names = list(dict.fromkeys([f"{n};" for n in usual] + list(html5)))
+    plain = {n: "".join(" " if c in SPACES else c for c in html5[n]) for n in names}
+    windows = {n: bytes([n]).decode("cp1252", "ignore") or chr(n) for n in range(128, 160)}
+    short = sorted((n for n in names if not n.endswith(";")), key=lambda n: -len(n))
+    write = lambda d: "\x01".join(f"{k}\x02{v}" for k, v in d.items())
+    return write(plain), write(windows), "^(?:" + "|".join(short) + ")"
+
+
+PLAIN, WINDOWS, SHORT = _tables()
+
+
+def _map(written: str) -> Column:
+    return F.str_to_map(F.lit(written), F.lit("\x01"), F.lit("\x02"))
+
+
+def _numbered(digits: Column) -> Column:
+    """The character of a number, written in decimal or as x and hexadecimal digits."""
+    hexadecimal = digits.rlike("^[xX]")
+    bare = F.regexp_replace(digits, "^[xX]?0*", "")
+    n = F.when(F.length(bare) > 7, F.lit(0)).when(bare == "", F.lit(0)).otherwise(F.conv(bare, 16, 10).cast("int"))
+    n = F.when(hexadecimal, n).otherwise(F.when(F.length(bare).between(1, 7), bare.cast("int")).otherwise(F.lit(0)))
+    blank = n.isin(*map(ord, SPACES))
+    none = n.between(1, 31) | (n == 127) | n.between(0xFDD0, 0xFDEF) | (n.bitwiseAND(0xFFFE) == 0xFFFE)
+    return (
+        F.when((n == 0) | n.between(0xD800, 0xDFFF) | (n > 0x10FFFF), F.lit("\ufffd")).when(blank, F.lit(" ")).when(none, F.lit(""))
+        .when(n.between(128, 159), F.element_at(_map(WINDOWS), n.cast("string"))).otherwise(F.decode(F.unhex(F.lpad(F.hex(n), 8, "0")), "UTF-32"))
+    )
+
+
+def _decoded(text: Column) -> Column:
+    """``text`` with each character reference replaced by what it stands for; what is decoded is not read again."""
+
+    def after(p: Column, i: Column) -> Column:
+        end = F.instr(p, ";")
+        named = F.when(end.between(2, 33), F.concat(F.element_at(_map(PLAIN), F.substring(p, F.lit(1), end)), F.substring(p, end + 1, F.length(p))))
+        short = F.regexp_extract(p, SHORT, 0)
+        unclosed = F.when(short != "", F.concat(F.element_at(_map(PLAIN), short), F.substring(p, F.length(short) + 1, F.length(p))))
+        number = F.regexp_extract(p, "^#([0-9]+|[xX][0-9a-fA-F]+)", 1)
+        by_number = F.when(number != "", F.concat(_numbered(number), F.regexp_replace(F.substring(p, F.length(number) + 2, F.length(p)), "^;", "")))
+        found = F.when(p.startswith("#"), by_number).otherwise(F.coalesce(named, unclosed))
+        return F.when(i == 0, p).otherwise(F.coalesce(found, F.concat(F.lit("&"), p)))
+
+    return F.array_join(F.transform(F.split(text, "&", -1), after), "")
+
 
 def visible_text(html: Column) -> Column:
     """The text of a page, one line to a block element, white space closed up."""
     text = F.translate(F.regexp_replace(html, HIDDEN, " "), BLANKS, " " * len(BLANKS))
     text = F.regexp_replace(text, BREAKS, "\n")
-    text = F.regexp_replace(text, TAG, "")
-    for name, plain in NAMED:
-        text = F.replace(text, F.lit(name), F.lit(plain))
+    text = _decoded(F.regexp_replace(text, TAG, ""))
     text = F.regexp_replace(F.regexp_replace(text, " {2,}", " "), " ?\\n[ \\n]*", "\n")
     return F.trim(F.regexp_replace(text, "^\\n|\\n$", ""))
 

@@ -6,6 +6,8 @@ import random
 import re
 import zlib
 from collections import Counter, defaultdict
+from html import unescape
+from html.entities import html5 as unescape_table
 
 import numpy as np
 import pytest
@@ -301,6 +303,18 @@ def test_derivatives_refer_to_their_response(spark):
     assert warc.derivatives(warc.responses(pages.where("false"))).count() == 0
 
 
+def test_conversions_decode_every_reference_once(spark):
+    names = [f"&{n}" for n in unescape_table] + [f"&{n.rstrip(';')}x;" for n in unescape_table] + [f"&{n.rstrip(';')} -" for n in unescape_table]
+    numbers = [0, 1, 9, 10, 11, 13, 32, 38, 60, 127, 128, 129, 150, 159, 160, 169, 0xD800, 0xFDD0, 0xFFFE, 0x1F600, 0x10FFFF, 0x110000, 10**7, 10**30]
+    numbers = [t.format(n) for n in numbers for t in ("&#{};", "&#{}-", "&#x{:x};", "&#X{:X} z", "&#000{};", "&#x000{:x};")]
+    odd = ["&amp;copy;", "&#38;lt;", "&amp;amp;lt;", "&", "&&copy;&", "&;", "&#;", "&#x;", "&#xg;", "&nosuch;", "&notit;", "a&lt;b&gt;", "no reference", "&copy;&middot;&eacute;", "&COPY;&copY;", "x;&y"]
+    texts = names + numbers + odd
+    pages = spark.createDataFrame([(i, f"<p>[{t}]</p>") for i, t in enumerate(texts)], "page_id bigint, html string")
+    got = {r["page_id"]: r["t"] for r in pages.select("page_id", warc.visible_text(F.col("html")).alias("t")).collect()}
+    close = lambda t: re.sub(" {2,}", " ", re.sub("[\\t\\n\\f\\r\\xa0]", " ", t))
+    assert not [(t, got[i]) for i, t in enumerate(texts) if got[i] != close(f"[{unescape(t)}]")]
+
+
 # ---- op6
 
 
