@@ -8,13 +8,16 @@ from the root paired with itself, every level's pairs are replaced by pairs of t
 and a pair whose boxes are more than eps apart is dropped: nothing inside can be linked. The
 block pairs that are left are compared in full by matrix products in double precision.
 
-The directions come from a bounded sample of ``SAMPLE`` vectors (smallest digests), which bears
-on how much is skipped and never on what is found. Equal vectors are one entry with a count. A
+Vectors of each length are joined among themselves: the length leads the grid order, a block holds
+one length only, and boxes have the length as a side on which different lengths are too far apart.
+The directions of a length come from a bounded sample of ``SAMPLE`` vectors over all lengths
+(smallest digests); a length with fewer than ``FEW`` in it has its first components instead. Both
+bear on how much is skipped and never on what is found. Equal vectors are one entry with a count. A
 block pair emits at most a spanning forest of its links and one count per vector; links of a dense
 group are never written out.
 
-Defined results: a vector that is null, zero, of another length than the longest, or with a null,
-infinite or NaN component links with nothing; repeated rows are linked to each other; a null id
+Defined results: a vector that is null, zero, or with a null, infinite or NaN component links with
+nothing; vectors of different lengths are never linked; repeated rows are linked to each other; a null id
 is compared but never names a component that has other ids; an empty table gives an empty
 result. Added columns carry the prefix ``v_``.
 """
@@ -33,7 +36,9 @@ from boolsel.plans.ranking import with_rank
 from boolsel.plans.scratch import materialise
 
 COSINE = 0.95
-BLOCK, FANOUT, DIRECTIONS, SAMPLE = 1024, 8, 8, 4096
+BLOCK, FANOUT, DIRECTIONS, SAMPLE, FEW = 1024, 8, 8, 4096, 64
+#: A step of length on its side of a box; unit vectors are no further apart than 2.
+APART = 4.0
 
 
 def _packed(vectors: DataFrame, key: str, vector: str) -> DataFrame:
@@ -67,27 +72,49 @@ def _unit(rows: list[bytes], width: str, n: int | None = None) -> np.ndarray:
     return m / np.sqrt(np.einsum("ij,ij->i", m, m))[:, None]
 
 
-def _directions(distinct: DataFrame, width: str) -> np.ndarray:
-    """Leading principal directions of a bounded sample of the unit vectors."""
-    rows = distinct.orderBy(F.xxhash64("v_raw"), "v_raw").select("v_raw").limit(SAMPLE).collect()
-    m = _unit([bytes(r[0]) for r in rows], width)
-    _, axes = np.linalg.eigh(np.cov(m, rowvar=False) + 1e-12 * np.eye(m.shape[1]) if len(m) > 1 else np.eye(m.shape[1]))
-    return np.ascontiguousarray(axes[:, ::-1][:, : min(DIRECTIONS, m.shape[1])])
+def _directions(distinct: DataFrame, width: str) -> dict[int, np.ndarray]:
+    """By size in bytes: leading principal directions of the unit vectors of a bounded sample."""
+    sampled: dict[int, list[bytes]] = {}
+    for row in distinct.orderBy(F.xxhash64("v_raw"), "v_raw").select("v_raw").limit(SAMPLE).collect():
+        sampled.setdefault(len(row[0]), []).append(bytes(row[0]))
+    found = {}
+    for size, rows in sampled.items():
+        if len(rows) >= FEW:
+            m = _unit(rows, width)
+            _, axes = np.linalg.eigh(np.atleast_2d(np.cov(m, rowvar=False)) + 1e-12 * np.eye(m.shape[1]))
+            found[size] = np.ascontiguousarray(axes[:, ::-1][:, :DIRECTIONS])
+    return found
 
 
-def _in_grid_order(distinct: DataFrame, axes: np.ndarray, eps: float, width: str) -> DataFrame:
-    """The distinct vectors with their places: ``seq`` in epsilon grid order and ``spots`` on the axes."""
+def _in_grid_order(distinct: DataFrame, axes: dict[int, np.ndarray], eps: float, width: str) -> DataFrame:
+    """The distinct vectors with their places: ``seq`` in epsilon grid order, ``block`` and ``spots``, the
+    length and the places on its axes. A block's numbers start at a multiple of ``BLOCK``."""
 
     def project(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if batch.num_rows:
-                spots = _unit(batch.column("v_raw").to_pylist(), width) @ axes
+                raws = batch.column("v_raw").to_pylist()
+                sizes = np.array([len(x) for x in raws])
+                spots = np.zeros((len(raws), 1 + DIRECTIONS))
+                spots[:, 0] = APART * (sizes // np.dtype(width).itemsize)
+                for size in np.unique(sizes):
+                    at = np.flatnonzero(sizes == size)
+                    m = _unit([raws[i] for i in at], width)
+                    m = m @ axes[int(size)] if int(size) in axes else m[:, :DIRECTIONS]
+                    spots[at, 1 : 1 + m.shape[1]] = m
                 cells = np.floor(spots / eps).astype(np.int64)
                 listed = [pa.array(list(x), pa.list_(t)) for x, t in ((cells, pa.int64()), (spots, pa.float64()))]
                 yield pa.RecordBatch.from_arrays([*batch.columns, *listed], [*batch.schema.names, "cells", "spots"])
 
     placed = distinct.mapInArrow(project, "v_raw binary, v_own bigint, v_copies bigint, cells array<bigint>, spots array<double>")
-    return with_rank(placed, ["cells", "spots", "v_raw"], "seq").drop("cells").withColumn("block", F.expr(f"seq div {BLOCK}"))
+    ranked = with_rank(placed, ["cells", "spots", "v_raw"], "place").drop("cells")
+    shifts, before, blocks = [], 0, 0
+    for size, n in sorted(distinct.groupBy(F.length("v_raw")).count().collect()):
+        shifts.append((size, blocks * BLOCK - before))
+        before, blocks = before + n, blocks - -n // BLOCK
+    shifts = distinct.sparkSession.createDataFrame(shifts, "v_size int, shift bigint")
+    moved = ranked.join(F.broadcast(shifts), F.length("v_raw") == F.col("v_size"))
+    return moved.withColumn("seq", F.col("place") + F.col("shift")).drop("place", "shift", "v_size").withColumn("block", F.expr(f"seq div {BLOCK}"))
 
 
 def _packed_blocks(numbered: DataFrame) -> DataFrame:
@@ -201,20 +228,19 @@ def linked_vectors(vectors: DataFrame, key: str = "vec_id", vector: str = "embed
     """Per row: key, n_links (other rows within reach of a link) and component_id (least key reached)."""
     eps = sqrt(2 - 2 * cosine)
     packed = materialise(_packed(vectors, key, vector), "vectors")
-    longest = packed.agg(F.max(F.length("v_raw"))).first()[0]
     alone = F.lit(0).cast("bigint").alias("n_links")
-    if not longest:
+    valid = packed.where("v_raw is not null")
+    if valid.isEmpty():
         return packed.select(key, alone, F.col(key).alias("component_id"))
-    fit = F.coalesce(F.length("v_raw") == longest, F.lit(False))
-    distinct = packed.where(fit).groupBy("v_raw").agg(F.min(key).alias("v_own"), F.count("*").alias("v_copies"))
+    distinct = valid.groupBy("v_raw").agg(F.min(key).alias("v_own"), F.count("*").alias("v_copies"))
     distinct = materialise(distinct, "distinct")
     width = _width(vectors, vector)
     axes = _directions(distinct, width)
     numbered = _in_grid_order(distinct, axes, eps, width)
     side = _packed_blocks(numbered)
-    corner = lambda f: F.array(*[f(F.col("spots")[i]) for i in range(axes.shape[1])])
+    corner = lambda f: F.array(*[f(F.col("spots")[i]) for i in range(1 + DIRECTIONS)])
     boxes = numbered.groupBy("block").agg(corner(F.min).alias("lo"), corner(F.max).alias("hi"))
-    pairs = _near_pairs(materialise(boxes, "boxes"), side.select("block").count(), axes.shape[1], eps)
+    pairs = _near_pairs(materialise(boxes, "boxes"), side.select("block").count(), 1 + DIRECTIONS, eps)
     work = pairs.join(side.alias("a"), F.col("x") == F.col("a.block")).join(side.alias("b"), F.col("y") == F.col("b.block"))
     work = work.select("x", "y", F.col("a.rows").alias("ux"), F.col("b.rows").alias("uy"), F.col("a.copies").alias("cx"), F.col("b.copies").alias("cy"))
     found = materialise(work.mapInArrow(_linked(cosine, width), "a bigint, b bigint, add bigint"), "links")
@@ -225,5 +251,5 @@ def linked_vectors(vectors: DataFrame, key: str = "vec_id", vector: str = "embed
     least = entries.groupBy("root").agg(F.min("v_own").alias("least"))
     entries = entries.join(least, "root").join(adds, "seq", "left")
     entries = entries.select("v_raw", "least", (F.col("v_copies") - 1 + F.coalesce("add", F.lit(0))).alias("links"))
-    joined = packed.withColumn("v_raw", F.when(fit, F.col("v_raw"))).join(entries, "v_raw", "left")
+    joined = packed.join(entries, "v_raw", "left")
     return joined.select(key, F.coalesce("links", F.lit(0)).cast("bigint").alias("n_links"), F.coalesce("least", key).alias("component_id"))

@@ -391,6 +391,22 @@ def test_links_and_components_of_vectors(spark, monkeypatch):
     assert ego_join.linked_vectors(df.where("vec_id = 79")).first()["n_links"] == 0
 
 
+def test_vectors_of_each_length_are_linked_among_themselves(spark, monkeypatch):
+    rng = np.random.default_rng(5)
+    sizes = [6] * 60 + [9] * 30 + [1] * 4 + [7]
+    base = {n: rng.normal(size=(5, n)) for n in set(sizes)}
+    vectors = [(base[n][i % 5] + rng.normal(size=n) * 0.1).tolist() for i, n in enumerate(sizes)]
+    vectors += [vectors[0], vectors[70], vectors[0] + [0.0], [], None]
+    df = spark.createDataFrame(list(enumerate(vectors)), "vec_id bigint, embedding array<double>")
+    want = plain_links(vectors)
+    assert sum(want[0][:60]) and sum(want[0][60:90])
+    for block, few in ((1024, 64), (8, 20), (8, 2)):
+        monkeypatch.setattr(ego_join, "BLOCK", block)
+        monkeypatch.setattr(ego_join, "FEW", few)
+        rows = ego_join.linked_vectors(df).orderBy("vec_id").collect()
+        assert ([r["n_links"] for r in rows], [r["component_id"] for r in rows]) == want
+
+
 # ---- op8
 
 
