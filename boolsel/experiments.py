@@ -22,7 +22,7 @@ from boolsel.plans.query import Query
 from boolsel.plans.scratch import materialise
 from boolsel.sources import workload as W
 
-RESULT = "collection string, template string, p_neg double, tree string, budget double, budget_bytes bigint, method string, query_id bigint, s_true double, s_est double, n_terms int, ms double"
+RESULT = "collection string, template string, p_neg double, tree string, budget double, budget_bytes bigint, method string, query_id bigint, s_true double, s_est double, n_terms int, ms double, singly int"
 BUDGETS = (0.002, 0.004, 0.006, 0.008, 0.01, 0.02, 0.05, 0.1, 0.2)
 BUDGET_BYTES = (5_000, 10_000, 15_000, 20_000, 25_000)
 
@@ -78,7 +78,7 @@ def full_tree(spark: SparkSession, name: str, coll: DataFrame, found: list[Pool]
             for m in methods:
                 start = time.perf_counter()
                 est = cat.sh(q, **rules) if m == "sh" else cat.witness(q) if m == "witness" else cat.independent(q)
-                rows.append((name, p.template, p.p_neg, "full", 1.0, 0, m, qid, p.truth[qid], float(est), 0, 1000 * (time.perf_counter() - start)))
+                rows.append((name, p.template, p.p_neg, "full", 1.0, 0, m, qid, p.truth[qid], float(est), 0, 1000 * (time.perf_counter() - start), 0))
     return spark.createDataFrame(rows, RESULT)
 
 
@@ -97,6 +97,6 @@ def pruned_trees(spark: SparkSession, name: str, coll: DataFrame, found: list[Po
             for p in found:
                 for qid, q in p.queries:
                     start = time.perf_counter()
-                    est = local.pst(q, m, parser)
-                    rows.append((name, p.template, p.p_neg, "pruned", float(share), budget, m, qid, p.truth[qid], float(est), len(held), 1000 * (time.perf_counter() - start)))
+                    est, singly = local.pst_flagged(q, m, parser)
+                    rows.append((name, p.template, p.p_neg, "pruned", float(share), budget, m, qid, p.truth[qid], float(est), len(held), 1000 * (time.perf_counter() - start), int(singly)))
     return spark.createDataFrame(rows, RESULT)

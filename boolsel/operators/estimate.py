@@ -186,20 +186,30 @@ def _independent(q: Query, numbers: dict[str, int]) -> Column:
 
 
 def combine_signed(per_subquery: DataFrame, keys: list[str], clamp: bool = True) -> DataFrame:
-    """Per term: the product of its subqueries' fractions ``p``, those of negative ``sign`` dividing.
+    """Per term: the product of its subqueries' fractions ``p`` to the power ``sign``, those of negative sign dividing.
 
     A numerator of zero gives zero; a denominator of zero gives zero and a flag. With ``clamp`` the
-    result stays within the least numerator.
+    result stays within the least numerator. Subqueries may be dealt to factors (``part``) and merged
+    (``plus``, ``minus``: whether a numerator and a denominator is among them); ``singly`` gives a flag.
     """
-    plus, minus = F.col("sign") > 0, F.col("sign") < 0
-    parts = per_subquery.groupBy(*keys).agg(
-        F.product(F.when(plus, F.col("p")).otherwise(1.0)).alias("top"),
-        F.product(F.when(minus, F.col("p")).otherwise(1.0)).alias("bottom"),
-        F.min(F.when(plus, F.col("p"))).alias("most"),
-        F.count("*").alias("n_subqueries"),
+    if "part" not in per_subquery.columns:
+        per_subquery = per_subquery.select("*", F.lit(0).alias("part"), (F.col("sign") > 0).alias("plus"), (F.col("sign") < 0).alias("minus"), F.lit(False).alias("singly"))
+    by_part = per_subquery.groupBy(*keys, "part").agg(
+        F.sum(F.when(F.col("p") > 0, F.col("sign") * F.ln("p")).otherwise(0.0)).alias("log"), F.min(F.when(F.col("plus"), F.col("p"))).alias("top"),
+        F.min(F.when(F.col("minus"), F.col("p"))).alias("bottom"), F.count("*").alias("n"), F.max("singly").alias("singly"),
+    )
+    parts = by_part.groupBy(*keys).agg(
+        F.sum("log").alias("log"), F.sort_array(F.collect_list(F.struct("top", "bottom"))).alias("least"), F.sum("n").alias("n_subqueries"), F.max("singly").alias("singly")
     )
-    raw = F.when(F.col("top") == 0, 0.0).otherwise(F.coalesce(F.try_divide("top", F.when(F.col("bottom") != 0, F.col("bottom"))), F.lit(0.0)))
-    flagged = F.when((F.col("top") != 0) & (F.col("bottom") == 0), F.array(F.lit("zero_overlap"))).otherwise(F.array().cast("array<string>"))
+    start = F.struct(F.lit(1.0).alias("top"), F.lit(None).cast("double").alias("bottom"))
+    step = lambda a, x: F.struct(
+        F.least(a["top"] * x["top"], a["bottom"] * x["bottom"]).alias("top"), F.least(a["top"] * x["bottom"], a["bottom"] * x["top"]).alias("bottom")
+    )
+    parts = parts.withColumn("ends", F.aggregate("least", start, step)).select("*", F.col("ends.top").alias("most"), F.col("ends.bottom").alias("bottom"))
+    undefined = (F.col("most") != 0) & F.coalesce(F.col("bottom") == 0, F.lit(False))
+    raw = F.when((F.col("most") == 0) | undefined, 0.0).otherwise(F.exp("log"))
+    flag = lambda test, name: F.when(test, F.array(F.lit(name))).otherwise(F.array().cast("array<string>"))
+    flagged = F.concat(flag(undefined, "zero_overlap"), flag(F.col("singly"), "varied_singly"))
     return parts.select(*keys, _clamped(raw, 0.0, F.col("most"), clamp).alias("p"), "n_subqueries", flagged.alias("flags"))
 
 
@@ -215,7 +225,8 @@ def estimate_pst(
     term_form: str = "cnf", missing: str = "half_threshold", min_count: int | None = None, anchor: str = "largest", clamp: bool = True, **rules,
 ) -> DataFrame:
     """Estimates over a pruned catalogue: predicates are parsed into located pieces and every choice of
-    pieces is a subquery, of which those with an overlap divide.
+    pieces is a subquery, of which those with an overlap divide. A term that has too many of them varies
+    its predicates one at a time and is flagged ``varied_singly``.
 
     ``estimator`` sh sizes a subquery by signatures, id by independence. ``located`` is the set of the
     catalogue's grams; without it they are fetched, which a pruned catalogue's budget bounds. A
@@ -226,8 +237,8 @@ def estimate_pst(
         located = {r[0] for r in cat.select("gram").toLocalIterator()}
     if min_count is None:
         min_count = cat.agg(F.coalesce(F.min("n_strings"), F.lit(1))).first()[0]
-    rows = as_table(spark, subquery_rows(queries, located, parser, term_form, **rules), SUBQUERY_ROWS)
-    keys = ["query_id", "term_id", "coef", "subq_id", "sign"]
+    rows = as_table(spark, subquery_rows(queries, located, parser, term_form, estimator, **rules), SUBQUERY_ROWS)
+    keys = ["query_id", "term_id", "coef", "part", "subq_id", "sign", "plus", "minus", "singly"]
     default = missing_count(missing, min_count)
     if estimator == "id":
         found = _located(rows, cat.select("gram", "len", "n_strings"), default)

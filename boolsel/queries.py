@@ -661,14 +661,21 @@ def _pruned_results(spark, sf_dir):
     return experiments.pruned_trees(spark, "C_pname", coll, found, budgets=(0.01, 0.1), absolute=(5_000, 25_000))
 
 
+def _pruned_report(results: DataFrame, positive: bool) -> DataFrame:
+    """The report, and how many of its queries had to vary predicates one at a time."""
+    by = ["collection", "template", "p_neg", "tree", "budget_bytes", "method"]
+    singly = results.where("s_true > 0" if positive else "s_true = 0").groupBy(*by).agg(F.sum("singly").alias("n_singly"))
+    return _report(results, positive).join(singly, by)
+
+
 @query()
 def pst_positive(spark, sf_dir):
-    return _report(_pruned_results(spark, sf_dir), True)
+    return _pruned_report(_pruned_results(spark, sf_dir), True)
 
 
 @query()
 def pst_negative(spark, sf_dir):
-    return _report(_pruned_results(spark, sf_dir), False)
+    return _pruned_report(_pruned_results(spark, sf_dir), False)
 
 
 @query()
@@ -677,7 +684,9 @@ def full_beside_pruned(spark, sf_dir):
     coll, found = _pools(spark, sf_dir, (0.05,), 40)
     full = experiments.full_tree(spark, "C_pname", coll, found)
     cut = experiments.pruned_trees(spark, "C_pname", coll, found, budgets=(), absolute=(5_000, 25_000))
-    return measures.side_by_side(full.unionByName(cut), ["template", "tree", "budget_bytes"], ["sh", "id"])
+    both, by = full.unionByName(cut), ["template", "tree", "budget_bytes"]
+    singly = both.where("s_true > 0").groupBy(*by).agg(*[F.sum(F.when(F.col("method") == m, F.col("singly")).otherwise(0)).alias(f"n_singly_{m}") for m in ("sh", "id")])
+    return measures.side_by_side(both, by, ["sh", "id"]).join(singly, by)
 
 
 @query()

@@ -1,11 +1,14 @@
 """Expressions, normal forms and rewriting, checked against truth tables."""
 
+import math
 import random
 from itertools import product
+from math import prod
 
 import pytest
 
-from boolsel.plans.compile import subquery_rows, substitutions
+from boolsel.plans.compile import factors_of, subquery_rows, substitutions
+from boolsel.plans.local import LocalCatalogue
 from boolsel.plans.normal import polynomial, to_cnf, to_dnf, to_nnf
 from boolsel.plans.parsing import parse, parse_greedy, parse_max_overlap
 from boolsel.plans.query import And, Has, Not, Or, holds_in, parse_query
@@ -128,6 +131,26 @@ def test_substitutions_beyond_the_limit_vary_one_predicate_at_a_time():
     assert sorted(substitutions([["a"]], one, 1)) == sorted(substitutions([["a"]], one, 100))
 
 
+def test_products_of_more_than_256_choices_are_whole():
+    rng = random.Random(4)
+    counts = {x: rng.randint(20, 90) for x in [*"abcdefgh", "ab", "bc", "cd", "de", "ef", "fg", "gh"]}
+    signatures = {g: [rng.randint(0, 3) for _ in range(50)] for g in counts}
+    cat = LocalCatalogue([(g, n, signatures[g]) for g, n in counts.items()], 100, 20)
+    for text in ("(abcd OR cdef) AND (efgh OR bcde)", "(abcd OR cdef) AND (efgh OR abcd)", "(abcx OR xhgf) AND (ghg OR dcb)"):
+        q = parse_query(text)
+        clauses = [sorted({h.pattern for h in c.leaves()}) for c in q.parts]
+        parsed = {p: parse(p, counts) for c in clauses for p in c}
+        assert prod(len(parsed[p]) for p in parsed) > 124
+        for method in ("sh", "id"):
+            every = list(substitutions(clauses, parsed, 10**9))
+            one = lambda s: cat.size(s, missing=10) / 100 if method == "sh" else prod(1 - prod(1 - cat._p(g, 10) for g in c) for c in s)  # noqa: B023, E731
+            sizes = [(sign, one(s)) for sign, s in every]
+            raw = math.exp(sum(sign * math.log(p) for sign, p in sizes)) if all(p for _, p in sizes) else 0.0
+            got, singly = cat.pst_flagged(q, method)
+            assert not singly and got == pytest.approx(min(raw, *(p for sign, p in sizes if sign > 0)))
+    assert factors_of([["abcd", "cdef"], ["efgh"]], {p: parse(p, counts) for p in ("abcd", "cdef", "efgh")}, limit=5)[0][0].singly
+
+
 def test_subqueries_of_a_query_with_a_negation():
     rows = list(subquery_rows([(1, parse_query("(abc AND 12) OR NOT 23"))], {"ab", "bc", "b", "a", "c", "12", "23", "1", "2", "3"}, path="multilinear"))
     assert {r[4] for r in rows} == {1, -1}
