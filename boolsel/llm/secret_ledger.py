@@ -47,6 +47,15 @@ class Secret:
 
 _NAMES = "|".join([*map(_either, ("password", "passwd", "secret", "token")), f"{_either('api')}_?{_either('key')}"])
 
+#: A private key: its first line and header fields, then all to its last line or, when that is missing, the base64 lines
+#: that follow (of indented ones 180, as a pattern's groups cost stack). Line breaks may be written out.
+_LINES = r"(?:[\x20\x09>]+[A-Za-z0-9+/=]{16,}[\r\n\\]*){0,60}"
+_END = r"-----END [A-Z0-9 ]{0,40}PRIVATE KEY-----"
+_PEM = (
+    r"-----BEGIN [A-Z0-9 ]{0,40}PRIVATE KEY-----(?:[\x20\x09\r\n>\\]*[A-Za-z][A-Za-z0-9-]*:\x20[^\r\n\\]*){0,8}"
+    rf"""(?:[A-Za-z0-9+/=\x20\x09\r\n>\\"',]*{_END}|[A-Za-z0-9+/=\r\n\\]*{_LINES * 3})"""
+)
+
 #: The base kinds in their order, then the further ones.
 BASE = (
     Secret("assign", rf"""({_NAMES})["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 2, 6),
@@ -54,10 +63,10 @@ BASE = (
     Secret("hex", "[0-9a-f]+", 0, 24),
 )
 FURTHER = (
-    Secret("pem", "-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----", 0, 1, "PRIVATE KEY-----"),
-    Secret("signed", r"eyJ[A-Za-z0-9_-]{8,1000}\.eyJ[A-Za-z0-9_-]{8,1000}\.[A-Za-z0-9_-]{8,1000}", 0, 1, "eyJ"),
-    Secret("forge", "gh[pousr]_[A-Za-z0-9]{36,255}", 0, 1),
-    Secret("login", r"[A-Za-z][A-Za-z0-9+.-]{0,30}://[^\x20\x09-\x0D/:@]{1,200}:[^\x20\x09-\x0D/:@]{1,200}@", 0, 1, "://"),
+    Secret("pem", _PEM, 0, 1, "PRIVATE KEY-----"),
+    Secret("signed", r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}", 0, 1, "eyJ"),
+    Secret("forge", "gh[pousr]_[A-Za-z0-9]{36,}", 0, 1),
+    Secret("login", r"[A-Za-z][A-Za-z0-9+.-]{0,30}://[^\x20\x09-\x0D/:@]+:[^\x20\x09-\x0D/:@]+@", 0, 1, "://"),
 )
 RULES = (*BASE, *FURTHER)
 

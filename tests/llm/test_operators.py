@@ -198,6 +198,18 @@ def test_findings_match_a_plain_scan(spark):
         assert r["n_hex"] == sum(s.startswith("hex:") for s in base)
 
 
+def test_long_secrets_are_found_whole(spark):
+    body = "\n".join("MIIEvQIBADANBgkqhkiG9w0BAQEFAASCBKcwggSjAgEAAoIBAQC7VJTUt9Us8cKj"[:64] for _ in range(26)) + "\nQUJDRA=="
+    begin, end = "-----BEGIN RSA PRIVATE KEY-----", "-----END RSA PRIVATE KEY-----"
+    fields = "Proc-Type: 4,ENCRYPTED\nDEK-Info: AES-256-CBC,0011AABB\n\n"
+    secrets = [f"{begin}\n{body}\n{end}", f"{begin}\n{fields}{body}\n{end}", f"{begin}\n{body}\n".replace("\n", "\\n") + end, f"{begin}\n{body}\n\n"]
+    secrets += [f"{begin}\n  " + body.replace("\n", "\n  ") + f"\n  {end}", f"{begin} " + body.replace("\n", " ") + f" {end}"]
+    secrets += ["eyJ" + "aB-" * 900 + ".eyJ" + "cD_" * 900 + "." + "eF1" * 900, "ghp_" + "Zz" * 400, "ftp://" + "user" * 100 + ":" + "word" * 100 + "@"]
+    docs = documents(spark, [f"before ({s}) after" for s in secrets])
+    after = [r["text"] for r in secret_ledger.without_secrets(docs).orderBy("doc_id").collect()]
+    assert after == ["before ([secret]) after"] * len(secrets)
+
+
 def test_the_ledger_scans_a_blob_once_per_version(spark, odd, tmp_path):
     ledger = secret_ledger.BlobLedger(spark, str(tmp_path / "l"))
     ledger.update(odd)
