@@ -26,3 +26,14 @@ def safe_names(names: Sequence[str], used: Sequence[str]) -> list[str]:
 def shielded(docs: DataFrame, used: Sequence[str], operator: Callable[[DataFrame], DataFrame]) -> DataFrame:
     """``operator``, which returns the columns it gets, applied under safe names; then the given ones again."""
     return operator(docs.toDF(*safe_names(docs.columns, used))).toDF(*docs.columns)
+
+
+def only(docs: DataFrame, *names: str) -> DataFrame:
+    """The columns of exactly these names, whatever others are there."""
+    return docs.toDF(*safe_names(docs.columns, names)).select(*names)
+
+
+def extended(docs: DataFrame, used: Sequence[str], operator: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """``operator``, which adds columns after those it gets, applied under safe names; the given ones keep their names and come first."""
+    out = operator(docs.toDF(*safe_names(docs.columns, used)))
+    return out.toDF(*docs.columns, *out.columns[len(docs.columns) :])

@@ -8,118 +8,147 @@ other in ascending key order, blocks within a shard too, so the index of an id i
 is the sum of what stands before it. Parquet is only the container: its commit protocol makes the
 write safe against lost executors on any file system that Spark can reach.
 
-Texts are encoded with the ``tokenizers`` library's model. A text is cut before every lone space
-that a visible character follows; no merge of a byte-level vocabulary crosses such a cut, so each
-distinct part is encoded once for a worker and its ids are put together by position.
+Texts are encoded with the ``tokenizers`` library's model. They are first cut at the vocabulary's
+added tokens, as the library does, then before every lone space that a visible character follows;
+no merge of a byte-level vocabulary crosses such a cut. The distinct parts of a slice of texts are
+encoded once, by way of the distinct pieces that the byte-level rule cuts them to, and the ids are
+put together by position. A worker remembers pieces in two generations of bounded bytes.
 
 Defined results: a null text is empty and holds the end id alone; null keys come last; rows of
 one key are ordered by a hash of their text and stay separate rows; an empty table gives an
-empty set. Strings of special tokens in a text count as ordinary text.
+empty set; the other columns of the table may have any names.
 """
 
 from __future__ import annotations
 
+import json
 import re
 import zlib
 from array import array
+from codecs import charmap_decode
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
+import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F, types as T
 
+from boolsel.llm.columns import only
+from boolsel.llm.memo import Memo, at_spaces, spread
 from boolsel.llm.simple8b import pack, unpack
 from boolsel.llm.words import slices
 
 MAGIC = "S8BTOK1"
-BLOCK_IDS = 1 << 20
-#: Parts of texts that a worker remembers, twice over; a longer part is never kept.
-REMEMBERED, LONGEST = 400_000, 64
+BLOCK_IDS = 1 << 18
+#: Bytes that a worker remembers of pieces, twice over.
+PIECES_BYTES = 40_000_000
+#: Bytes of text whose distinct parts are found at once.
+SLICE = 12_000_000
 _CUT = re.compile(r" (?=\S)")
+# Fixed value: the rule by which byte-level vocabularies cut texts to pieces.
+_PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
+#: Texts in which some space does not start a part: it is the last character or white space follows.
+_ODD = r" [\s\x0b\x1c-\x1f\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}]| \z"
+#: Words of characters that all versions of the Unicode tables put in the same classes.
+_USUAL = r"\A[!-~\x{a1}-\x{ac}\x{ae}-\x{24f}][\t\n\r!-~\x{a1}-\x{ac}\x{ae}-\x{24f}]*\z"
 
 
-def _byte_letters() -> dict[int, str]:
-    """Byte-level alphabet: visible bytes stand for themselves, the others for letters from 256 on."""
+def _byte_letters() -> str:
+    """Byte-level alphabet: visible bytes stand for themselves, the others for letters from 256 on; zero, which no usual word holds, for itself."""
     shown = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
     hidden = [b for b in range(256) if b not in shown]
-    return {b: chr(256 + i) for i, b in enumerate(hidden)}
+    letters = {b: chr(256 + i) for i, b in enumerate(hidden)} | {b: chr(b) for b in shown} | {0: "\0"}
+    return "".join(letters[b] for b in range(256))
 
 
 class PartEncoder:
-    """Ids of texts from the ids of their parts, remembered in two generations of bounded size."""
+    """Ids of whole texts, from those of their distinct parts; ``added`` says whether the vocabulary's added tokens are found in texts."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, added: bool = True):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
-        self.model = self.tokenizer.model
-        self.before = self.tokenizer.pre_tokenizer
+        self.before, self.model = self.tokenizer.pre_tokenizer, self.tokenizer.model
+        parts = json.loads(self.tokenizer.to_str())
+        rule, known = parts["pre_tokenizer"] or {}, parts["added_tokens"]
+        usual = rule.get("type") == "ByteLevel" and rule["use_regex"] and not rule["add_prefix_space"] and parts["normalizer"] is None
+        if not usual or any(t["single_word"] or t["lstrip"] or t["rstrip"] for t in known):
+            raise ValueError("the vocabulary is not a byte-level one whose added tokens stand for themselves")
+        self.added = {t["content"]: t["id"] for t in known} if added else {}
+        self.at_added = re.compile("(" + "|".join(map(re.escape, sorted(self.added, key=len, reverse=True))) + ")")
         self.letters = _byte_letters()
-        self.space = " ".translate(self.letters)
-        self.marks = {m: self._ids([m]) for m in ".,;:!?"}
-        self.young: dict[str, bytes | None] = {}
-        self.old: dict[str, bytes | None] = {}
+        self.pieces = Memo(self._piece_ids, PIECES_BYTES)
 
-    def _ids(self, pieces: list[str]) -> bytes:
-        return array("I", [t.id for p in pieces for t in self.model.tokenize(p)]).tobytes()
+    def _piece_ids(self, pieces: list[str]) -> list[bytes]:
+        tokenize = self.model.tokenize
+        return [array("I", [t.id for t in tokenize(p)]).tobytes() for p in pieces]
 
-    def _part(self, text: str) -> bytes:
-        """Ids of any part of a text, cut by the tokenizer's own rules."""
-        return self._ids([p for p, _ in self.before.pre_tokenize_str(text)])
+    def _usual_pieces(self, words: list[str]) -> tuple[list[str], np.ndarray]:
+        """The pieces of a space and each of the words, in the byte-level alphabet, and their number for each word.
 
-    def _word(self, word: str) -> bytes:
-        """Ids of a space and a word of letters of the first Unicode blocks: a single piece."""
-        piece = word if word.isascii() else word.encode().decode("latin-1").translate(self.letters)
-        return self._ids([self.space + piece])
-
-    def _after_space(self, word: str) -> bytes | None:
-        """Ids of a space and the word; None if the text must be cut with care around it.
-
-        A word with a mark after it is two pieces, of which the word is mostly known already.
+        The words hold no space, so a piece that begins with one begins a word.
         """
-        if not word or word[0].isspace() or word[-1].isspace():
-            return None
-        if word.isascii() or max(word) < "ɐ":
-            if word.isalpha():
-                return self._word(word)
-            stem, mark = word[:-1], word[-1]
-            if mark in self.marks and stem.isalpha():
-                known = self.young.get(stem) or self.old.get(stem)
-                if known is None:
-                    known = self._word(stem)
-                    if len(stem) <= LONGEST:
-                        self.young[stem] = known
-                return known + self.marks[mark]
-        return self._part(f" {word}")
-
-    def encode(self, text: str) -> bytes:
-        """The ids of the text as little-endian unsigned 32-bit numbers."""
-        if not text:
-            return b""
-        head, *words = text.split(" ")
-        if not head or head[-1].isspace():
-            return self._carefully(text)
-        found = list(map(self.young.get, words))
-        if None in found:
-            old, young = self.old, self.young
-            for i, ids in enumerate(found):
-                if ids is None:
-                    word = words[i]
-                    ids = young.get(word) or old.get(word) or self._after_space(word)
-                    if ids is None:
-                        return self._carefully(text)
-                    if len(word) <= LONGEST:
-                        young[word] = ids
-                    found[i] = ids
-            if len(young) > REMEMBERED:
-                self.old, self.young = young, {}
-        return self._part(head) + b"".join(found)
-
-    def _carefully(self, text: str) -> bytes:
-        head, *rest = _CUT.split(text)
-        return (self._part(head) if head else b"") + b"".join([self._part(f" {x}") for x in rest])
+        if not words:
+            return [], np.zeros(0, np.int64)
+        found = _PIECES.findall(" " + " ".join(words))
+        firsts = np.flatnonzero(np.fromiter((p[0] == " " for p in found), bool, len(found)))
+        written, _ = charmap_decode("\0".join(found).encode(), "strict", self.letters)
+        return written.split("\0"), np.diff(np.append(firsts, len(found)))
+
+    def _ids(self, words: pa.Array, heads: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of a space and each of the words, then of the heads as they are: one after the other, and their numbers."""
+        usual = pc.match_substring_regex(words, _USUAL).to_numpy(zero_copy_only=False)
+        pieces, counts = self._usual_pieces(words.filter(pa.array(usual)).to_pylist())
+        others = [f" {w}" for w in words.filter(pa.array(~usual)).to_pylist()] + heads
+        cut = [[p for p, _ in self.before.pre_tokenize_str(x)] for x in others]
+        pieces += [p for c in cut for p in c]
+        counts = np.concatenate([counts, np.fromiter(map(len, cut), np.int64, len(cut))])
+        coded = pa.array(pieces, pa.large_string()).dictionary_encode()
+        ids = self.pieces(coded.dictionary.to_pylist())
+        at, each = spread(np.fromiter(map(len, ids), np.int64, len(ids)) // 4, coded.indices.to_numpy())
+        flat = np.frombuffer(b"".join(ids), "<u4")[at]
+        upto = np.concatenate([[0], np.cumsum(each)])[np.concatenate([[0], np.cumsum(counts)])]
+        place = np.empty(len(counts), np.int64)  # of each of words and heads in the order in which they were cut
+        place[np.concatenate([np.flatnonzero(usual), np.flatnonzero(~usual), np.arange(len(words), len(counts))])] = np.arange(len(counts))
+        at, each = spread(np.diff(upto), place)
+        return flat[at], each
+
+    def _stretches(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of texts without added tokens, one after the other, and their number for each text."""
+        if not len(texts):
+            return np.zeros(0, "<u4"), np.zeros(0, np.int64)
+        words, offsets = at_spaces(texts, _ODD, _CUT.split)
+        coded = words.dictionary_encode()
+        index = coded.indices.to_numpy().astype(np.int64)
+        heads = words.take(pa.array(offsets[:-1])).dictionary_encode()  # a text's start has no space before it
+        index[offsets[:-1]] = len(coded.dictionary) + heads.indices.to_numpy()
+        ids, lengths = self._ids(coded.dictionary, heads.dictionary.to_pylist())
+        at, each = spread(lengths, index)
+        return ids[at], np.add.reduceat(each, offsets[:-1])
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of whole texts, one after the other, and their number for each text."""
+        special = np.zeros(len(texts), bool)
+        for content in self.added:
+            special |= pc.match_substring(texts, content).to_numpy(zero_copy_only=False)
+        if not special.any():
+            return self._stretches(texts)
+        cut = [self.at_added.split(t) if s else [t] for t, s in zip(texts.to_pylist(), special.tolist(), strict=True)]
+        ids, counts = self._stretches(pa.array([x for c in cut for x in c[::2]], pa.string()))
+        ends = np.cumsum(counts)
+        out, total, n = [], [], 0
+        for c in cut:
+            total.append(len(c) // 2)
+            for i, x in enumerate(c):
+                if i % 2:
+                    out.append(np.array([self.added[x]], "<u4"))
+                else:
+                    out.append(ids[ends[n] - counts[n] : ends[n]])
+                    total[-1] += int(counts[n])
+                    n += 1
+        return np.concatenate(out), np.array(total, np.int64)
 
 
 _ENCODERS: dict[str, PartEncoder] = {}
@@ -152,36 +181,43 @@ def write_tokens(docs: DataFrame, path: str, vocabulary: str, end_id: int, key:
 
     One range shuffle orders the documents; encoding and packing then share a single pass.
     """
-    rows = docs.select(F.col(f"`{key}`").cast("long").alias("key"), F.coalesce(F.col(f"`{text}`"), F.lit("")).alias("text"))
+    rows = only(docs, key, text).toDF("key", "text").select(F.col("key").cast("long").alias("key"), F.coalesce("text", F.lit("")).alias("text"))
     order = [F.col("key").asc_nulls_last(), F.col("mark").asc()]
     ordered = rows.withColumn("mark", F.xxhash64("text")).repartitionByRange(*order).sortWithinPartitions(*order, "text")
-    closing = array("I", [end_id]).tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, shard, block = encoder(vocabulary).encode, TaskContext.get().partitionId(), 0
         keys: list[int | None] = []
-        parts: list[bytes] = []
+        parts: list[np.ndarray] = []
+        counts: list[int] = []
         held = 0
 
         def close() -> pa.RecordBatch:
-            ids = np.frombuffer(b"".join(parts), "<u4")
+            ids = np.concatenate(parts)
             words, offsets, escaped = pack(ids)
             row = {
-                "magic": MAGIC, "shard": shard, "block": block, "keys": keys, "counts": [len(p) // 4 for p in parts], "n_ids": len(ids),
+                "magic": MAGIC, "shard": shard, "block": block, "keys": keys, "counts": counts, "n_ids": len(ids),
                 "words": words.astype("<u8").tobytes(), "offsets": offsets.astype("<u4").tobytes(), "escaped": escaped.astype("<u8").tobytes(),
             }
             types = {"shard": pa.int32(), "block": pa.int32(), "keys": pa.list_(pa.int64()), "counts": pa.list_(pa.int64()), "n_ids": pa.int64()}
             return pa.RecordBatch.from_arrays([pa.array([row[f.name]], types.get(f.name)) for f in _BLOCKS], [f.name for f in _BLOCKS])
 
         for batch in batches:
-            for part in slices(batch):
-                for k, t in zip(part.column("key").to_pylist(), part.column("text").to_pylist(), strict=True):
-                    keys.append(k)
-                    parts.append(encode(t) + closing)
-                    held += len(parts[-1]) // 4
+            for part in slices(batch, SLICE):
+                ids, n = encode(part.column("text"))
+                ids, ends = np.insert(ids, np.cumsum(n), end_id), np.cumsum(n + 1)
+                at = 0  # texts that are in a block already
+                while at < len(n):
+                    before = int(ends[at - 1]) if at else 0
+                    to = min(len(n), int(np.searchsorted(ends, before + BLOCK_IDS - held)) + 1)
+                    keys += part.column("key")[at:to].to_pylist()
+                    counts += (n[at:to] + 1).tolist()
+                    parts.append(ids[before : ends[to - 1]])
+                    held += len(parts[-1])
+                    at = to
                     if held >= BLOCK_IDS:
                         yield close()
-                        keys, parts, held, block = [], [], 0, block + 1
+                        keys, parts, counts, held, block = [], [], [], 0, block + 1
         if keys:
             yield close()
 

@@ -17,9 +17,9 @@ def byte_words(text: str, lower: bool = False) -> list[bytes]:
     return (raw.lower() if lower else raw).split()
 
 
-def slices(batch: pa.RecordBatch, chars: int = 4_000_000) -> Iterator[pa.RecordBatch]:
-    """Cut a batch so that a piece holds about ``chars`` bytes, however long its rows are."""
-    rows = max(1, batch.num_rows)
-    step = max(1, min(rows, chars * rows // max(1, batch.nbytes)))
-    for at in range(0, batch.num_rows, step):
-        yield batch.slice(at, step)
+def slices(rows: pa.RecordBatch | pa.Array, size: int = 1_000_000) -> Iterator[pa.RecordBatch | pa.Array]:
+    """Cut a batch or a column so that a piece holds about ``size`` bytes, however long its rows are."""
+    n = max(1, len(rows) if isinstance(rows, pa.Array) else rows.num_rows)
+    step = max(1, min(n, size * n // max(1, rows.nbytes)))
+    for at in range(0, n, step):
+        yield rows.slice(at, step)
