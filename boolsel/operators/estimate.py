@@ -222,22 +222,24 @@ def missing_count(policy: str, min_count: int) -> float:
 
 def estimate_pst(
     queries: Numbered, cat: DataFrame, total: int, located: Container[str] | None = None, estimator: str = "sh", parser: str = "mo",
-    term_form: str = "cnf", missing: str = "half_threshold", min_count: int | None = None, anchor: str = "largest", clamp: bool = True, **rules,
+    term_form: str = "cnf", missing: str = "half_threshold", min_count: int | None = None, anchor: str = "largest", clamp: bool = True, beyond: str = "raise", bound: int = 2_000_000, **rules,
 ) -> DataFrame:
     """Estimates over a pruned catalogue: predicates are parsed into located pieces and every choice of
-    pieces is a subquery, of which those with an overlap divide. A term that has too many of them varies
-    its predicates one at a time and is flagged ``varied_singly``.
+    pieces is a subquery, of which those with an overlap divide. A term that has too many of them raises
+    TooLarge; with ``beyond="singly"`` it varies its predicates one at a time and is flagged ``varied_singly``.
 
     ``estimator`` sh sizes a subquery by signatures, id by independence. ``located`` is the set of the
-    catalogue's grams; without it they are fetched, which a pruned catalogue's budget bounds. A
+    catalogue's grams; without it they are fetched, up to ``bound`` of them. A
     predicate's single character that the catalogue lacks counts by the ``missing`` policy.
     """
     spark, n = cat.sparkSession, float(max(total, 1))
     if located is None:
+        if cat.limit(bound + 1).count() > bound:
+            raise ValueError(f"over {bound} grams in the pruned catalogue: prune it further or give what is located")
         located = {r[0] for r in cat.select("gram").toLocalIterator()}
     if min_count is None:
         min_count = cat.agg(F.coalesce(F.min("n_strings"), F.lit(1))).first()[0]
-    rows = as_table(spark, subquery_rows(queries, located, parser, term_form, estimator, **rules), SUBQUERY_ROWS)
+    rows = as_table(spark, subquery_rows(queries, located, parser, term_form, estimator, beyond, **rules), SUBQUERY_ROWS)
     keys = ["query_id", "term_id", "coef", "part", "subq_id", "sign", "plus", "minus", "singly"]
     default = missing_count(missing, min_count)
     if estimator == "id":

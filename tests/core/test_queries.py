@@ -148,7 +148,7 @@ def test_products_of_more_than_256_choices_are_whole():
             raw = math.exp(sum(sign * math.log(p) for sign, p in sizes)) if all(p for _, p in sizes) else 0.0
             got, singly = cat.pst_flagged(q, method)
             assert not singly and got == pytest.approx(min(raw, *(p for sign, p in sizes if sign > 0)))
-    assert factors_of([["abcd", "cdef"], ["efgh"]], {p: parse(p, counts) for p in ("abcd", "cdef", "efgh")}, limit=5)[0][0].singly
+    assert factors_of([["abcd", "cdef"], ["efgh"]], {p: parse(p, counts) for p in ("abcd", "cdef", "efgh")}, limit=5, beyond="singly")[0][0].singly
 
 
 def test_subqueries_of_a_query_with_a_negation():
