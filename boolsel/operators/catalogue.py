@@ -83,29 +83,33 @@ def catalogue_for(coll: DataFrame, patterns: DataFrame, family: Family | None =
     return aggregate_grams(grams.join(heads, "head").where(F.col("text").contains(F.col("gram"))).select("gram", "sid"), family)
 
 
-def build_pruned(coll: DataFrame, min_count: int, depth: int = DEPTH, family: Family | None = Family()) -> DataFrame:  # noqa: B008
+def build_pruned(coll: DataFrame, min_count: int, depth: int = DEPTH, family: Family | None = Family(), bound: int = 1_000_000) -> DataFrame:  # noqa: B008
     """What pruning a full catalogue at ``min_count`` leaves, built level by level.
 
-    A gram can only be frequent if its prefix and suffix of one character less are. Each level keeps
-    per string the surviving grams' places, so rare grams are dropped where they occur and never
-    shuffled; the surviving grams of a level are a small table beside the strings.
+    A gram can only be frequent if its prefix and suffix of one character less are. While a level has
+    at most ``bound`` survivors, which a count confirms, they are broadcast and rare grams are dropped in
+    the scan; a larger level meets the grams by shuffled joins. An ``attr`` column parts the catalogue.
     """
     from boolsel.plans.scratch import materialise
 
+    by = ("attr",) if "attr" in coll.columns else ()
     levels: list[DataFrame] = []
-    survivors = None
+    survivors, few = None, True
     for k in range(1, depth + 1):
-        pairs = coll.select("sid", F.explode(distinct_grams(F.col("text"), k, k)).alias("gram"))
+        pairs = explode_grams(coll, k, k)
         if survivors is not None:
-            known = survivors.select(F.col("gram").alias("part"))
-            pairs = pairs.join(known, F.substring("gram", 1, k - 1) == F.col("part"), "left_semi")
-            pairs = pairs.join(known, F.expr(f"substring(gram, 2, {k - 1})") == F.col("part"), "left_semi")
-        survivors = materialise(aggregate_grams(pairs, family).where(F.col("n_strings") >= min_count), f"level-{k}")
-        if survivors.isEmpty():
+            known = survivors.select(*by, F.col("gram").alias("part"))
+            known = F.broadcast(known) if few else known
+            for start in (1, 2):
+                pairs = pairs.withColumn("part", F.expr(f"substring(gram, {start}, {k - 1})")).join(known, [*by, "part"], "left_semi").drop("part")
+        survivors = materialise(aggregate_grams(pairs, family, by).where(F.col("n_strings") >= min_count), f"level-{k}")
+        n = survivors.limit(bound + 1).count()
+        few = n <= bound
+        if not n:
             break
         levels.append(survivors)
     if not levels:
-        return aggregate_grams(explode_grams(coll, 1), family).where(F.lit(False))
+        return aggregate_grams(explode_grams(coll, 1), family, by).where(F.lit(False))
     out = levels[0]
     for more in levels[1:]:
         out = out.unionByName(more)

@@ -6,6 +6,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
+from boolsel.functions.hashing import PRIME, Family
 from boolsel.operators.catalogue import explode_grams
 from boolsel.plans.compile import Numbered
 from boolsel.plans.query import And, Has, Not, Query
@@ -39,15 +40,26 @@ def hits(coll: DataFrame, patterns: DataFrame, depth: int) -> DataFrame:
     return explode_grams(coll, depth).join(wanted, "gram").select(F.col("gram").alias("pattern"), "sid")
 
 
-def base_sets(coll: DataFrame, patterns: DataFrame) -> DataFrame:
-    """(pattern, sids): the sorted ids of the strings that hold each pattern; empty sets included."""
+def base_sets(coll: DataFrame, patterns: DataFrame, bound: int = 100_000) -> DataFrame:
+    """(pattern, sids): the sorted ids of the strings that hold each pattern; empty sets included.
+
+    The patterns, counted against ``bound``, are broadcast into one scan of the strings. A set is a row, so
+    this is for sets that a task holds; ``bitmaps`` keeps sets of any size, 32,768 ids to a row.
+    """
     wanted = patterns.select("pattern").distinct()
-    pairs = coll.join(wanted, F.col("text").contains(F.col("pattern")), "right")
-    return pairs.groupBy("pattern").agg(F.sort_array(F.collect_list("sid")).alias("sids"))
+    if wanted.limit(bound + 1).count() > bound:
+        raise ValueError(f"over {bound} patterns: use bitmaps")
+    pairs = coll.join(F.broadcast(wanted), F.col("text").contains(F.col("pattern"))).select("pattern", "sid")
+    found = pairs.groupBy("pattern").agg(F.sort_array(F.collect_list("sid")).alias("sids"))
+    return wanted.join(found, "pattern", "left").select("pattern", F.coalesce("sids", F.expr("cast(array() as array<bigint>)")).alias("sids"))
 
 
 def exact_by_sets(q: Query, coll: DataFrame) -> DataFrame:
-    """The ids that satisfy a query (sids) and their number (n), by array set operations on base sets."""
+    """The ids that satisfy a query (sids) and their number (n), by array set operations on base sets.
+
+    All ids meet in one row: the set-oriented baseline as it is described, for small collections.
+    ``exact_bitmap`` does the same by buckets of ids.
+    """
     spark = coll.sparkSession
     names = [h.pattern for h in dict.fromkeys(q.leaves())]
     sets = base_sets(coll, spark.createDataFrame([(p,) for p in names], "pattern string"))
@@ -117,14 +129,20 @@ def bitmap_pair_counts(coll: DataFrame, patterns: list[str]) -> DataFrame:
 
 
 def estimate_sample(queries: Numbered, coll: DataFrame, fraction: float, seed: int = 7) -> DataFrame:
-    """The sampling baseline: true selectivities in a hash sample of the strings."""
-    cut = int(fraction * 1_000_000)
-    sampled = coll.where(F.pmod(F.xxhash64("sid", F.lit(seed)), F.lit(1_000_000)) < cut)
+    """The sampling baseline: true selectivities in a sample of the strings.
+
+    A string is in the sample if a linear hash of its id, of a space of the prime's size, is under the fraction of it.
+    """
+    family = Family("linear", 1, PRIME, seed)
+    sampled = coll.where(family.columns(F.col("sid"))[0] < int(fraction * PRIME))
     return exact_many(queries, sampled).select("query_id", F.col("s_true").alias("est"))
 
 
 def estimate_theta(queries: Numbered, coll: DataFrame, lg: int = 12) -> DataFrame:
-    """The baseline of Spark's theta sketches: their set operations along the tree of each query."""
+    """The baseline of Spark's theta sketches: their set operations along the tree of each query.
+
+    A sketch of up to 2 ** lg ids is exact.
+    """
     queries = list(queries)
     names = sorted({h.pattern for _, q in queries for h in q.leaves()})
     column = {p: f"s{i}" for i, p in enumerate(names)}
