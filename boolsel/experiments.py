@@ -14,15 +14,15 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 
 from boolsel.functions.hashing import Family
-from boolsel.operators.catalogue import aggregate_grams, build_catalogue
+from boolsel.operators.catalogue import aggregate_grams, build_catalogue, catalogue_bytes
 from boolsel.operators.exact import exact_bitmap, hits
 from boolsel.operators.prune import prune_to_budget, text_bytes
-from boolsel.plans.local import LocalCatalogue
+from boolsel.plans.local import LocalCatalogue, n_terms
 from boolsel.plans.query import Query
 from boolsel.plans.scratch import materialise
 from boolsel.sources import workload as W
 
-RESULT = "collection string, template string, p_neg double, tree string, budget double, budget_bytes bigint, method string, query_id bigint, s_true double, s_est double, n_terms int, ms double, singly int"
+RESULT = "collection string, template string, p_neg double, tree string, budget double, budget_bytes bigint, method string, query_id bigint, s_true double, s_est double, n_terms int, ms double, singly int, ell int"
 BUDGETS = (0.002, 0.004, 0.006, 0.008, 0.01, 0.02, 0.05, 0.1, 0.2)
 BUDGET_BYTES = (5_000, 10_000, 15_000, 20_000, 25_000)
 
@@ -39,24 +39,35 @@ class Pool:
     short: dict[str, int] = field(default_factory=dict)
 
 
-def pools(spark: SparkSession, coll: DataFrame, templates=tuple(W.TEMPLATES), p_negs=W.P_NEG, pool: int = 400, quota: int = 100, seed: int = 7) -> list[Pool]:
-    """Pools of ``pool`` queries of which the first ``quota`` positive and negative ones are kept; what is
-    missing to a quota is reported in ``short``."""
-    total = coll.count()
-    made, first = [], 0
-    for t in templates:
-        for p in p_negs:
-            made.append((t, p, W.as_queries(W.workload(t, coll, pool, p, seed, first).collect())))
-            first += pool
-    every = [x for _, _, qs in made for x in qs]
-    counts = {r[0]: r[1] for r in exact_bitmap(every, coll, W.LENGTHS[1]).collect()}
+def pools(spark: SparkSession, coll: DataFrame, templates=tuple(W.TEMPLATES), p_negs=W.P_NEG, pool: int = 400, quota: int = 100, seed: int = 7, rounds: int = 1) -> list[Pool]:
+    """Pools of queries of which the first ``quota`` positive and negative ones are kept.
+
+    ``pool`` queries are drawn at a time, and again for the pools that lack some of either sign, up to
+    ``rounds`` times; what is missing to a quota then is reported in ``short``. A round finds the truth of
+    all its queries in one pass over the strings.
+    """
+    total, strings = coll.count(), W.ranked(coll)
+    cells = [(t, p) for t in templates for p in p_negs]
+    found: dict[tuple, tuple[list, list, int]] = {c: ([], [], 0) for c in cells}
+    counts: dict[int, int] = {}
+    first = 0
+    for _ in range(rounds):
+        drawn = {}
+        for c in cells:
+            if min(len(found[c][0]), len(found[c][1])) < quota:
+                drawn[c] = W.as_queries(W.workload(c[0], coll, pool, c[1], seed, first, strings).collect())
+                first += pool
+        if not drawn:
+            break
+        counts |= {r[0]: r[1] for r in exact_bitmap([x for qs in drawn.values() for x in qs], coll, W.LENGTHS[1]).collect()}
+        for c, qs in drawn.items():
+            positive, negative, n = found[c]
+            found[c] = (positive + [x for x in qs if counts.get(x[0], 0) > 0], negative + [x for x in qs if not counts.get(x[0], 0)], n + len(qs))
     out = []
-    for t, p, qs in made:
-        positive = [x for x in qs if counts.get(x[0], 0) > 0]
-        negative = [x for x in qs if counts.get(x[0], 0) == 0]
+    for (t, p), (positive, negative, n) in found.items():
         kept = positive[:quota] + negative[:quota]
         short = {"positive": max(0, quota - len(positive)), "negative": max(0, quota - len(negative))}
-        out.append(Pool(t, p, kept, {i: counts.get(i, 0) / max(total, 1) for i, _ in kept}, len(qs), short))
+        out.append(Pool(t, p, kept, {i: counts.get(i, 0) / max(total, 1) for i, _ in kept}, n, short))
     return out
 
 
@@ -68,17 +79,22 @@ def workload_catalogue(coll: DataFrame, found: list[Pool], family: Family, total
     return LocalCatalogue.of(aggregate_grams(pairs.withColumnRenamed("pattern", "gram"), family), total)
 
 
-def full_tree(spark: SparkSession, name: str, coll: DataFrame, found: list[Pool], family: Family = Family(), methods=("sh", "id"), **rules) -> DataFrame:  # noqa: B008
-    """Results of the methods over the full tree."""
+def full_tree(spark: SparkSession, name: str, coll: DataFrame, found: list[Pool], family: Family = Family(), methods=("sh", "id"), space: bool = False, **rules) -> DataFrame:  # noqa: B008
+    """Results of the methods over the full tree; with ``space``, budget_bytes is what its nodes up to the longest predicate take."""
     total = coll.count()
     cat = workload_catalogue(coll, found, family, total)
+    sizes = {m: 0 for m in methods}
+    if space:
+        built = materialise(build_catalogue(coll, W.LENGTHS[1], None), "nodes")
+        sizes = {m: catalogue_bytes(built, "id" if m == "id" else "sh", family.ell).first()["bytes"] for m in methods}
     rows = []
     for p in found:
         for qid, q in p.queries:
             for m in methods:
                 start = time.perf_counter()
                 est = cat.sh(q, **rules) if m == "sh" else cat.witness(q) if m == "witness" else cat.independent(q)
-                rows.append((name, p.template, p.p_neg, "full", 1.0, 0, m, qid, p.truth[qid], float(est), 0, 1000 * (time.perf_counter() - start), 0))
+                took, size = time.perf_counter() - start, sizes[m]
+                rows.append((name, p.template, p.p_neg, "full", 1.0, size, m, qid, p.truth[qid], float(est), n_terms(q, m, **rules), 1000 * took, 0, family.ell if m != "id" else 0))
     return spark.createDataFrame(rows, RESULT)
 
 
@@ -97,6 +113,6 @@ def pruned_trees(spark: SparkSession, name: str, coll: DataFrame, found: list[Po
             for p in found:
                 for qid, q in p.queries:
                     start = time.perf_counter()
-                    est, singly = local.pst_flagged(q, m, parser)
-                    rows.append((name, p.template, p.p_neg, "pruned", float(share), budget, m, qid, p.truth[qid], float(est), len(held), 1000 * (time.perf_counter() - start), int(singly)))
+                    est, singly = local.pst_flagged(q, m, parser, beyond="singly")
+                    rows.append((name, p.template, p.p_neg, "pruned", float(share), budget, m, qid, p.truth[qid], float(est), len(held), 1000 * (time.perf_counter() - start), int(singly), family.ell if m == "sh" else 0))
     return spark.createDataFrame(rows, RESULT)

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
 
-from boolsel import experiments, oracles
+from boolsel import experiments, oracles, studies
 from boolsel.functions import setops
 from boolsel.functions.hashing import Family, permutation_signature
 from boolsel.operators import applications, catalogue, estimate, exact, measures, prune, suffix
@@ -323,16 +323,20 @@ ORACLES["permutation_signatures"] = """with s(g, l) as (values ('ab', [1, 2, 4])
  select x.g a, y.g b, len(list_intersect(x.l, y.l)) / len(list_distinct(list_concat(x.l, y.l))) rho from s x join s y on x.g < y.g"""
 
 
-@query()
+@query(
+    f"with {_HIT}, e as (select x.gram a, y.gram b, (select count(*) from hit h join hit k using (sid) where h.gram = x.gram and k.gram = y.gram)::double / "
+    f"nullif((select count(distinct sid) from hit h where h.gram in (x.gram, y.gram)), 0) exact from cnt x, cnt y where x.gram < y.gram and x.n > 0 and y.n > 0) select a, b, round(exact, 9) exact, true near from e"
+)
 def mixed_family_pairs(spark, sf_dir):
-    """Resemblance by the mixed family beside the exact one."""
+    """Exact resemblance, and whether the mixed family's estimate is within five standard errors of it."""
     coll = _coll(spark, sf_dir, "C_pname")
     wanted = spark.createDataFrame([(p,) for p in SETS], "pattern string")
     cat = catalogue.catalogue_for(coll, wanted, Family("mixed", 200, 2**61))
     a, b = cat.select(F.col("gram").alias("a"), F.col("sig").alias("x")), cat.select(F.col("gram").alias("b"), F.col("sig").alias("y"))
     rho = a.join(b, F.col("a") < F.col("b")).select("a", "b", setops.resemblance(F.col("x"), F.col("y")).alias("rho"))
     truth = exact.bitmap_pair_counts(coll, list(SETS)).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.try_divide("n_and", "n_or").alias("exact"))
-    return rho.join(truth, ["a", "b"])
+    error = F.sqrt(F.greatest(F.col("exact") * (1 - F.col("exact")), F.lit(1 / 200)) / 200)
+    return rho.join(truth, ["a", "b"]).select("a", "b", F.round("exact", 9).alias("exact"), (F.abs(F.col("rho") - F.col("exact")) <= 5 * error).alias("near"))
 
 
 @query(
@@ -428,7 +432,24 @@ def sh_witness(spark, sf_dir):
     return estimate.estimate_witness(queries, _workload_cat(spark, coll, queries), coll.count()).select("query_id", F.round("est", 9).alias("est"))
 
 
-@query()
+def _witness_rows(texts) -> list[tuple]:
+    """For the witness SQL: id, predicates, the query over them, whether a string with none of them satisfies it."""
+    rows = []
+    for qid, q in _parsed(texts):
+        names = sorted({h.pattern for h in q.leaves()})
+
+        def said(x, names=names) -> str:
+            if isinstance(x, Has):
+                return f"m{names.index(x.pattern)}"
+            if isinstance(x, Not):
+                return f"not ({said(x.part)})"
+            return "(" + (" and " if isinstance(x, And) else " or ").join(map(said, x.parts)) + ")"
+
+        rows.append((qid, names, said(q), q.holds(lambda h: False)))
+    return rows
+
+
+@query(oracles.witness(_sql("C_pname"), _witness_rows(NEGATED), FAMILY))
 def sh_witness_neg(spark, sf_dir):
     queries, coll = _parsed(NEGATED), _coll(spark, sf_dir, "C_pname")
     return estimate.estimate_witness(queries, _workload_cat(spark, coll, queries), coll.count()).select("query_id", F.round("est", 9).alias("est"))
@@ -448,25 +469,54 @@ def id_forms(spark, sf_dir):
     return parts[0].unionByName(parts[1])
 
 
-@query()
+@query(" union all ".join(f"select query_id, '{a}' anchor, est from ({oracles.term_sizes(_sql('C_pname'), list(term_rows(_parsed(PLAIN), path='cnf_direct')), FAMILY, a)})" for a in setops.ANCHORS))
 def anchor_variants(spark, sf_dir):
+    return _by_anchor(spark, sf_dir, setops.ANCHORS)
+
+
+@query()
+def anchor_of_clauses(spark, sf_dir):
+    """Scaled by the clause whose own estimate is largest."""
+    return _by_anchor(spark, sf_dir, ("largest_clause",))
+
+
+def _by_anchor(spark, sf_dir, anchors) -> DataFrame:
     queries, coll = _parsed(PLAIN), _coll(spark, sf_dir, "C_pname")
     cat, total = _workload_cat(spark, coll, queries), coll.count()
-    parts = [estimate.estimate_sh(queries, cat, total, anchor=a).select("query_id", F.lit(a).alias("anchor"), "est") for a in (*setops.ANCHORS, "largest_clause")]
+    parts = [estimate.estimate_sh(queries, cat, total, anchor=a).select("query_id", F.lit(a).alias("anchor"), F.round("est", 9).alias("est")) for a in anchors]
     out = parts[0]
     for p in parts[1:]:
         out = out.unionByName(p)
     return out
 
 
-@query()
+def _said(q, column: str = "text") -> str:
+    """A query as a condition of SQL."""
+    if isinstance(q, Has):
+        return f"contains({column}, {oracles.quoted(q.pattern)})"
+    if isinstance(q, Not):
+        return f"not {_said(q.part, column)}"
+    return "(" + (" and " if isinstance(q, And) else " or ").join(_said(p, column) for p in q.parts) + ")"
+
+
+def _shares(coll: str, texts, where: str = "true") -> str:
+    """(query_id, est): the share of the strings of ``where`` that satisfy each query."""
+    parts = [f"select {i} query_id, round(count(*) filter ({_said(q)})::double / greatest(count(*), 1), 9) est from c" for i, q in _parsed(texts)]
+    return f"with c as materialized (select * from ({coll}) where {where}) {' union all '.join(parts)}"
+
+
+_SAMPLED = Family("linear", 1, 2**31 - 1)
+
+
+@query(_shares(_sql("C_pname"), PLAIN, f"({_SAMPLED.draws()[0][0]} * (sid % {2**31 - 1}) + {_SAMPLED.draws()[0][1]}) % {2**31 - 1} < {int(0.2 * (2**31 - 1))}"))
 def sample_baseline(spark, sf_dir):
-    return exact.estimate_sample(_parsed((*PLAIN,)), _coll(spark, sf_dir, "C_pname"), 0.2)
+    return exact.estimate_sample(_parsed((*PLAIN,)), _coll(spark, sf_dir, "C_pname"), 0.2).select("query_id", F.round("est", 9).alias("est"))
 
 
-@query()
+@query(_shares(_sql("C_pname"), NEGATED))
 def theta_baseline(spark, sf_dir):
-    return exact.estimate_theta(_parsed(NEGATED), _coll(spark, sf_dir, "C_pname"))
+    """Sketches of 2 ** 17 ids, which are exact up to so many strings."""
+    return exact.estimate_theta(_parsed(NEGATED), _coll(spark, sf_dir, "C_pname"), 17).select("query_id", F.round("est", 9).alias("est"))
 
 
 @query(
@@ -525,16 +575,24 @@ def _parse_queries() -> None:
     for p in ("mo", "greedy"):
         QUERIES[f"parse_{p}"], ORACLES[f"parse_{p}"] = make(p), _parse_sql(p)
 
-    def estimates(estimator: str, parser: str):
+    def estimates(estimator: str, parser: str, **rules):
         def run(spark, sf_dir):
             cat, total = _pst(spark, sf_dir)
-            return estimate.estimate_pst(_parsed(PST_QUERIES), cat, total, estimator=estimator, parser=parser, min_count=_PST_MIN).select("query_id", F.round("est", 9).alias("est"))
+            return estimate.estimate_pst(_parsed(PST_QUERIES), cat, total, estimator=estimator, parser=parser, min_count=_PST_MIN, **rules).select("query_id", F.round("est", 9).alias("est"))
 
         return run
 
+    located = f"select gram from ({oracles.counts(_sql('C_pname'), 3)}) where n_strings >= {_PST_MIN}"
+    rows = list(term_rows(_parsed(PST_QUERIES)))
     for e in ("sh", "id"):
-        QUERIES[f"pst_{e}"] = estimates(e, "mo")
-        QUERIES[f"pst_{e}_greedy"] = estimates(e, "greedy")
+        for p, name in (("mo", f"pst_{e}"), ("greedy", f"pst_{e}_greedy")):
+            QUERIES[name] = estimates(e, p)
+            ORACLES[name] = oracles.pruned(_sql("C_pname"), located, _parse_sql(p), rows, FAMILY, e, _PST_MIN / 2)
+        for missing, count in (("zero", 0), ("threshold", _PST_MIN)):
+            QUERIES[f"pst_{e}_missing_{missing}"] = estimates(e, "mo", missing=missing)
+            ORACLES[f"pst_{e}_missing_{missing}"] = oracles.pruned(_sql("C_pname"), located, _parse_sql("mo"), rows, FAMILY, e, count)
+        QUERIES[f"pst_{e}_conjunctions"] = estimates(e, "mo", term_form="conjunctions")
+        ORACLES[f"pst_{e}_conjunctions"] = oracles.pruned(_sql("C_pname"), located, _parse_sql("mo"), list(term_rows(_parsed(PST_QUERIES), path="multilinear")), FAMILY, e, _PST_MIN / 2)
 
 
 _parse_queries()
@@ -595,9 +653,15 @@ def e_std_by_template(spark, sf_dir):
     return measures.e_std(_results(spark, sf_dir), ["template", "method"]).withColumn("e_std", F.round("e_std", 6))
 
 
-@query(f"select \"template\", \"method\", round(sum({_REL}) / 2000, 6) e_abs, count(*) n_queries from ({_RESULTS}) where s_true > 0 group by all")
+_BIG = " union all ".join(f"select '{t}' as \"template\", count(*) big from ({_sql(c)})" for t, (c, _) in _SIZES.items())
+
+
+@query(f"select \"template\", \"method\", round(sum({_REL}) / any_value(big), 6) e_abs, count(*) n_queries from ({_RESULTS}) join ({_BIG}) using (\"template\") where s_true > 0 group by all")
 def e_abs_by_strings(spark, sf_dir):
-    return measures.e_abs(_results(spark, sf_dir), ["template", "method"], "strings", 2000).withColumn("e_abs", F.round("e_abs", 6))
+    """The mean over as many as the template's collection has strings."""
+    found = _results(spark, sf_dir)
+    parts = [measures.e_abs(found.where(F.col("template") == t), ["template", "method"], "strings", _coll(spark, sf_dir, c).count()) for t, (c, _) in _SIZES.items()]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2]).withColumn("e_abs", F.round("e_abs", 6))
 
 
 @query(
@@ -689,20 +753,6 @@ def full_beside_pruned(spark, sf_dir):
     return measures.side_by_side(both, by, ["sh", "id"]).join(singly, by)
 
 
-@query()
-def ablation_signature(spark, sf_dir):
-    """Error against signature length and hash space, with the same queries and draws."""
-    coll, found = _pools(spark, sf_dir, (0.05,), 40)
-    parts = []
-    for ell, space in ((10, 2**17), (50, 2**12), (50, 2**17), (200, 2**17), (50, 2**31 - 1)):
-        made = experiments.full_tree(spark, "C_pname", coll, found, Family("linear", ell, space), ("sh",))
-        parts.append(measures.e_abs(made, ["template"]).select("template", F.lit(ell).alias("ell"), F.lit(space).cast("bigint").alias("space"), "e_abs"))
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
-
-
 @query()
 def terms_per_query(spark, sf_dir):
     """Terms and predicates by which each path estimates the templates."""
@@ -735,12 +785,17 @@ def filter_order(spark, sf_dir):
     return spark.createDataFrame([(i, p.pattern, round(s, 9)) for i, (s, p) in enumerate(ranked)], "place int, keyword string, est double")
 
 
-@query()
+_NARROWER = ("ing ", "tion", "de ", "und", "zzz", "er")
+_NARROWED = oracles.term_sizes(_sql("C_turn"), [(i, 0, 1, c, c, g) for i, k in enumerate(_NARROWER) for c, g in enumerate(("th", k))], FAMILY)
+
+
+@query(f"select keyword, est from ({_NARROWED}) join {oracles.values(list(enumerate(_NARROWER)), 'query_id, keyword')} using (query_id) where est > 0 order by est, keyword limit 3")
 def refine_topk(spark, sf_dir):
+    """The three keywords that would narrow a query most: a top-k report."""
     coll = _coll(spark, sf_dir, "C_turn")
-    q, candidates = Has("th"), ["ing ", "tion", "de ", "und", "zzz", "er"]
+    q, candidates = Has("th"), list(_NARROWER)
     cat = _workload_cat(spark, coll, [(0, And((q, *map(Has, candidates))))])
-    return applications.refine(q, candidates, cat, coll.count(), 3)
+    return applications.refine(q, candidates, cat, coll.count(), 3).select("keyword", F.round("est", 9).alias("est"))
 
 
 @query(
@@ -752,13 +807,21 @@ def multi_attr_catalogue(spark, sf_dir):
     return applications.build_attribute_catalogue(collections.attributes(spark, sf_dir), 2, None)
 
 
-@query()
+_ATTRIBUTES = "select p_partkey::bigint sid, 'p_name' attr, p_name as text from part union all select p_partkey, 'p_brand', p_brand from part union all select p_partkey, 'p_type', p_type from part"
+_ATTRIBUTE_ROWS = [(1, 0, 1, 0, 0, "p_name|re"), (1, 0, 1, 1, 1, "p_brand|#1"), (2, 0, 1, 0, 0, "p_brand|2"), (2, 0, 1, 1, 1, "p_name|bo"), (2, 0, 1, 1, 2, "p_type|A")]
+
+
+@query(
+    oracles.term_sizes(
+        f"select * from ({_ATTRIBUTES}) where text is not null", _ATTRIBUTE_ROWS, FAMILY, hit="attr = split_part(gram, '|', 1) and contains(text, split_part(gram, '|', 2))", total="count(distinct sid)"
+    )
+)
 def multi_attr_parts(spark, sf_dir):
     rows = collections.attributes(spark, sf_dir)
     cat = materialise(applications.build_attribute_catalogue(rows, 3, FAMILY), "attributes")
     queries = [(1, And((Has("re", "p_name"), Has("#1", "p_brand")))), (2, And((Or((Has("A", "p_type"), Has("bo", "p_name"))), Has("2", "p_brand"))))]
     total = rows.select("sid").distinct().count()
-    return applications.estimate_attributes(queries, cat, total)
+    return applications.estimate_attributes(queries, cat, total).select("query_id", F.round("est", 9).alias("est"))
 
 
 @query(
@@ -848,11 +911,12 @@ def stream_window_catalogue(spark, sf_dir):
     events = collections.load(spark, sf_dir, "events")
     stream = upkeep.read_events(spark, sf_dir, events.schema, "events.parquet")
     found = upkeep.windowed_catalogue(stream, "1 day", "3650 days", 2).select(upkeep.without_zone(F.col("start")).alias("start"), "gram", "n_strings")
-    name = f"panes_{fresh_path(spark, 'x')[-12:]}"
-    started = found.writeStream.format("memory").queryName(name).outputMode("complete").trigger(availableNow=True)
+    path = fresh_path(spark, "panes")
+    keep = lambda panes, batch: panes.write.mode("overwrite").parquet(path)
+    started = found.writeStream.foreachBatch(keep).outputMode("complete").trigger(availableNow=True)
     run = started.option("checkpointLocation", fresh_path(spark, "stream")).start()
     run.awaitTermination()
-    return spark.table(name)
+    return spark.read.schema(found.schema).parquet(path)
 
 
 @query(
@@ -875,6 +939,10 @@ def keyword_queries(spark, sf_dir):
     return docs.agg(*[F.count_if(parse_query(t).to_column(F.col("text"))).alias(f"n{i + 1}") for i, t in enumerate(texts)])
 
 
+QUERIES |= studies.QUERIES
+ORACLES |= studies.ORACLES
+
+
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Set-hash and independence estimates beside the truth, for one drawn workload over part names."""
     coll, queries = _drawn(spark, sf_dir, "T1", 0.0, 20)

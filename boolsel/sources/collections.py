@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F,
 COLLECTION = T.StructType([T.StructField("sid", T.LongType(), False), T.StructField("text", T.StringType(), False)])
 TOY = ((1, "ab12"), (2, "abc123"), (3, "bc123"), (4, "ab23"))
 NAMES = ("C_toy", "C_clause", "C_pname", "C_url", "C_turn", "C_doc", "C_bench", "C_html", "C_props")
-DOC_CHARS, CLAUSE_MIN, CLAUSE_MAX = 1000, 8, 40
+CLAUSE_MIN, CLAUSE_MAX = 8, 40
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -58,7 +58,7 @@ def collection(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     if name == "C_turn":
         return _pair(load(spark, sf_dir, "conversations"), F.col("conv_id") * 1000 + F.col("turn"), "text")
     if name == "C_doc":
-        return _pair(load(spark, sf_dir, "documents"), "doc_id", F.substring("text", 1, DOC_CHARS))
+        return _pair(load(spark, sf_dir, "documents"), "doc_id", "text")
     if name == "C_bench":
         return _pair(load(spark, sf_dir, "benchmark"), "item_id", "text")
     if name == "C_html":

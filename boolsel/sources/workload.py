@@ -15,6 +15,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 
 from boolsel.plans.query import And, Has, Not, Or, Query
 from boolsel.plans.ranking import with_rank
+from boolsel.plans.scratch import materialise
 
 TEMPLATES = {"T1": (1, 1, 2, 2), "T2": (1, 1, 2, 2, 3, 3, 4, 4), "T3": (1, 1, 1, 1, 2, 2, 2, 2)}
 LENGTHS = (2, 7)
@@ -34,17 +35,23 @@ def template(name: str | tuple[int, ...]) -> tuple[int, ...]:
     return TEMPLATES[name] if isinstance(name, str) else name
 
 
-def workload(name: str, coll: DataFrame, n: int, p_neg: float = 0.0, seed: int = 7, first: int = 0) -> DataFrame:
+def ranked(coll: DataFrame) -> tuple[DataFrame, dict[int, int]]:
+    """The strings ranked by length falling and id, so those of at least k characters are the first ones; and how many these are."""
+    low, high = LENGTHS
+    rows = materialise(with_rank(coll.where(F.length("text") >= low).withColumn("chars", F.length("text")), [F.col("chars").desc(), F.col("sid").asc()]), "strings")
+    sizes = rows.agg(*[F.count_if(F.col("chars") >= k).alias(f"k{k}") for k in range(low, high + 1)]).first()
+    return rows, {k: sizes[f"k{k}"] for k in range(low, high + 1)}
+
+
+def workload(name: str | tuple[int, ...], coll: DataFrame, n: int, p_neg: float = 0.0, seed: int = 7, first: int = 0, strings: tuple[DataFrame, dict[int, int]] | None = None) -> DataFrame:
     """Rows (template, p_neg, query_id, clause, slot, negated, pattern) of ``n`` queries.
 
-    Strings are ranked by length falling and id, so those of at least k characters are the first
-    ones; the draw's rank is an equality join with them.
+    A draw's rank is an equality join with the ranked strings, which may be given. Draws are below
+    the prime, so of more than 2 ** 31 - 1 strings only as many, the longest, can be drawn.
     """
     spark = coll.sparkSession
     low, high = LENGTHS
-    ranked = with_rank(coll.where(F.length("text") >= low).withColumn("chars", F.length("text")), [F.col("chars").desc(), F.col("sid").asc()])
-    sizes = ranked.agg(*[F.count_if(F.col("chars") >= k).alias(f"k{k}") for k in range(low, high + 1)]).first()
-    counts = {k: sizes[f"k{k}"] for k in range(low, high + 1)}
+    ordered, counts = ranked(coll) if strings is None else strings
     if not counts[high]:
         raise ValueError(f"the collection has no string of {high} characters")
     clauses = F.array(*[F.lit(c) for c in template(name)])
@@ -54,7 +61,7 @@ def workload(name: str, coll: DataFrame, n: int, p_neg: float = 0.0, seed: int =
     among = F.element_at(F.create_map(*[F.lit(v) for k, c in counts.items() for v in (k, c)]), F.col("k"))
     slots = slots.withColumn("rank", draw("string", x, seed) % among)
     slots = slots.withColumn("u_place", draw("place", x, seed)).withColumn("negated", draw("negation", x, seed) % 1000 < round(1000 * p_neg))
-    drawn = slots.join(ranked.select("rank", "text", "chars"), "rank")
+    drawn = slots.join(ordered.select("rank", "text", "chars"), "rank")
     pattern = F.substring("text", (F.col("u_place") % (F.col("chars") - F.col("k") + 1) + 1).cast("int"), F.col("k"))
     return drawn.select(F.lit(str(name)).alias("template"), F.lit(float(p_neg)).alias("p_neg"), "query_id", "clause", "slot", "negated", pattern.alias("pattern"))
 
