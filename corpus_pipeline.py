@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from boolsel.llm import chunk_pieces, mixing, quality, secret_ledger, simhash
 from boolsel.llm.entry import vocabulary
-from boolsel.plans.scratch import materialise
+from boolsel.plans.scratch import drop, made_in, materialise_alone
 
 
 def reject_low_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -52,7 +52,10 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over the documents of ``sf_dir``."""
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs, read = spark.read.parquet(f"{sf_dir}/documents.parquet"), []
     for name, stage in STAGES:
-        docs = materialise(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+        before = set(made_in(spark))
+        docs = materialise_alone(lambda f=stage, d=docs: f(spark, d, sf_dir), name.replace(" ", "-"), spark)
+        drop(spark, read)  # what the stage read may go now that its result is written
+        read = sorted(set(made_in(spark)) - before)
     return docs
