@@ -36,15 +36,15 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, functions as F, types as T
 
 from boolsel.llm.columns import safe_names
-from boolsel.llm.memo import Memo, at_spaces, spread
+from boolsel.llm.memo import Memo, at_spaces, give_back, spread
 from boolsel.llm.words import slices
 from boolsel.plans.scratch import materialise
 
 SIGN = "▁"
 #: Bytes of text to a unit, distinct words to a row of its list, words to a slice of the second pass, and of the third.
-UNIT, LISTED, SLICE, PLACED = 12_000_000, 512, 200_000, 500_000
+UNIT, LISTED, SLICE, PLACED = 8_000_000, 512, 200_000, 250_000
 #: Bytes that a worker remembers of words, twice over.
-KNOWN_BYTES = 32_000_000
+KNOWN_BYTES = 12_000_000
 _CHUNK = re.compile(f"{SIGN}+[^{SIGN}]*")
 #: Texts whose marked words are not what stands between their spaces.
 _ODD = f"^$|^ | $|  |{SIGN}".replace("^", r"\A").replace("$", r"\z")
@@ -271,6 +271,7 @@ def encode_decode(
             lengths, pool = np.fromiter(map(len, ids), np.int64, len(ids)) // 4, np.frombuffer(b"".join(ids), "<i4")
             made = _put_together(own, lengths, pool, (index[a:b] for a, b in zip(offsets[:-1], offsets[1:], strict=True)), want)
             yield pa.RecordBatch.from_arrays([*[unit.column(i).combine_chunks() for i in range(len(keep))], *made], schema.names)
+        give_back()
 
     if table == "unit":
         return source.mapInArrow(by_unit, schema).toDF(*shown)

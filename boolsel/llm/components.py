@@ -10,7 +10,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, functions as F
 
-from boolsel.plans.scratch import materialise
+from boolsel.plans.scratch import drop, materialised
 
 
 def _mark(edges: DataFrame) -> tuple:
@@ -40,7 +40,8 @@ def connected_components(edges: DataFrame, left: str, right: str, max_rounds: in
     Only nodes with an edge to another node appear. Edges may repeat, point either way or be
     loops; null ends are ignored. An empty edge list gives an empty result. Node ids are longs.
     """
-    current = materialise(
+    spark = edges.sparkSession
+    current, table = materialised(
         edges.where(F.col(left) != F.col(right))
         .select(F.greatest(left, right).alias("hi"), F.least(left, right).alias("lo"))
         .distinct(),
@@ -60,8 +61,9 @@ def connected_components(edges: DataFrame, left: str, right: str, max_rounds: in
         ).select("e.*")
         large = _hook(both, True).where("hi <> lo").distinct()
         down = large.select(F.col("hi").alias("node"), F.col("lo").alias("other"))
-        current = materialise(_hook(down, False).where("hi <> lo").distinct(), "edges")
-        after = _mark(current)
+        current, made = materialised(_hook(down, False).where("hi <> lo").distinct(), "edges")
+        drop(spark, [table])  # a round reads the table of the one before only
+        after, table = _mark(current), made
         if after == before:
             break
         before = after

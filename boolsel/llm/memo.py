@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Callable
 
 import numpy as np
@@ -46,6 +47,14 @@ class Memo:
             self.held += ENTRY + len(key) + len(value)
 
 
+def give_back() -> None:
+    """Return memory that a worker has freed to the system, so that workers that wait hold little."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def spread(lengths: np.ndarray, index: np.ndarray, starts: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """For entries ``index`` of a table whose rows of these lengths lie one after the other: the places of all their items in it, and the lengths."""
     starts = np.cumsum(lengths) - lengths if starts is None else starts

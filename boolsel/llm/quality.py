@@ -3,7 +3,7 @@
 Each document is measured once. Rates are whole numbers, so a rate falls in a bucket of a
 log-linear histogram (32 buckets to each power of two, under 3.2 % wide) by integer arithmetic
 alone; a sketch is the table of bucket counts, merged by addition. Every (language, source) has
-its own sketch; a thin one is replaced by its language's merged sketch, then by the corpus's. A
+its own sketch; a thin one (fewer than ``least_group`` documents) is replaced by its language's merged sketch, then by the corpus's. A
 threshold is a quartile plus a multiple of the spread between quartiles, and no spread counts as
 less than a stated width, so a group of uniform clean documents is never cut at its own tail.
 The thresholds are then joined to the documents on their group.
@@ -23,7 +23,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window, functions as F, types as T
 
-from boolsel.llm.columns import shielded
+from boolsel.llm.columns import safe_names, shielded
+from boolsel.llm.memo import give_back
 from boolsel.llm.words import BLANK, byte_words, slices
 from boolsel.plans.scratch import materialise
 
@@ -55,6 +56,7 @@ RULES = (
     Rule("marks", 10000, "n_marks", "n_words", 300),
     Rule("stutter", 10000, "n_stutter", "n_words", 300),
 )
+#: Documents from which on a group's own sketch decides: a quartile of fewer moves with single documents.
 LEAST_GROUP = 200
 
 
@@ -119,24 +121,23 @@ def measure_texts(texts: list[str | None]) -> dict[str, np.ndarray]:
     return out
 
 
+@F.arrow_udf(T.StructType([T.StructField(m, T.LongType(), False) for m in MEASURES]))
+def _measured(texts: pa.Array) -> pa.Array:
+    found = [measure_texts(part.to_pylist()) for part in slices(texts)]
+    give_back()
+    return pa.StructArray.from_arrays([pa.array(np.concatenate([np.zeros(0, np.int64), *[f[m] for f in found]])) for m in MEASURES], list(MEASURES))
+
+
 def measure(docs: DataFrame, text: str = "text", carry: list[str] | None = None) -> DataFrame:
-    """``carry`` columns (all by default) and the MEASURES of the whole text, named q_<measure>."""
+    """``carry`` columns (all by default) and the MEASURES of the whole text in the struct ``q_measures``; only the text goes to Python."""
     keep = docs.columns if carry is None else carry
-    source = docs.select(*[F.col(f"`{c}`") for c in keep], F.col(f"`{text}`").alias("q_text"))
-    schema = T.StructType(
-        [docs.schema[c] for c in keep] + [T.StructField(f"q_{m}", T.LongType(), False) for m in MEASURES]
-    )
+    return docs.select(*[F.col(f"`{c}`") for c in keep], _measured(F.col(f"`{text}`")).alias("q_measures"))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for part in slices(batch):
-                found = measure_texts(part.column("q_text").to_pylist())
-                columns = [part.column(i) for i in range(part.num_columns - 1)]
-                yield pa.RecordBatch.from_arrays(
-                    columns + [pa.array(found[m]) for m in MEASURES], [*keep, *[f"q_{m}" for m in MEASURES]]
-                )
 
-    return source.mapInArrow(run, schema)
+def flattened(measured: DataFrame) -> DataFrame:
+    """q_<measure> columns in the place of q_measures."""
+    keep = [F.col(f"`{c}`") for c in measured.columns if c != "q_measures"]
+    return measured.select(*keep, *[F.col("q_measures")[m].alias(f"q_{m}") for m in MEASURES])
 
 
 def rate(rule: Rule) -> Column:
@@ -185,7 +186,7 @@ def _quartiles(sketch: DataFrame, keys: list[str]) -> DataFrame:
     )
 
 
-def thresholds(sketch: DataFrame) -> DataFrame:
+def thresholds(sketch: DataFrame, least_group: int = LEAST_GROUP) -> DataFrame:
     """One row per (lang, source): arrays ``low`` and ``high`` of fences in the order of RULES."""
     own = _quartiles(sketch, ["lang", "source"]).withColumnRenamed("lang", "own_lang")
     lang = _quartiles(sketch, ["lang"]).select(
@@ -199,8 +200,8 @@ def thresholds(sketch: DataFrame) -> DataFrame:
             F.col("own_lang").alias("lang"),
             "source",
             "rule",
-            F.when(F.col("total") >= LEAST_GROUP, F.struct("total", "q1", "q3"))
-            .when(F.col("l.total") >= LEAST_GROUP, F.col("l"))
+            F.when(F.col("total") >= least_group, F.struct("total", "q1", "q3"))
+            .when(F.col("l.total") >= least_group, F.col("l"))
             .otherwise(F.col("c"))
             .alias("s"),
         )
@@ -242,12 +243,22 @@ def judge(measured: DataFrame, fences: DataFrame) -> DataFrame:
     return joined.withColumn("q_failed", failed).withColumn("q_kept", kept).drop("f_lang", "f_source", "f_low", "f_high")
 
 
-def apply_rules(docs: DataFrame, carry: list[str] | None = None) -> DataFrame:
-    """Measure, sketch, set thresholds and judge; the measured rows are written once and read twice."""
-    measured = materialise(measure(docs, carry=carry), "quality")
-    return judge(measured, thresholds(sketches(measured)))
+def apply_rules(docs: DataFrame, carry: list[str] | None = None, least_group: int = LEAST_GROUP) -> DataFrame:
+    """Measure, sketch, set thresholds and judge: the ``carry`` columns (all by default), then those added.
+
+    The measured rows are written once and read twice. A group's own sketch decides from ``least_group``
+    documents on that pass the base rules; of fewer, its language's does, and of fewer there the corpus's.
+    """
+    used = ("text", "lang", "source")
+    safe = safe_names(docs.columns, used)
+    keep = safe if carry is None else [safe[docs.columns.index(c)] for c in carry]
+    needed = list(dict.fromkeys([*keep, "lang", "source"]))
+    measured = flattened(materialise(measure(docs.toDF(*safe), carry=needed), "quality"))
+    judged = judge(measured, thresholds(sketches(measured), least_group))
+    added = judged.columns[len(needed) :]
+    return judged.select(*[F.col(f"`{c}`") for c in [*keep, *added]]).toDF(*(docs.columns if carry is None else carry), *added)
 
 
-def keep_good(docs: DataFrame) -> DataFrame:
+def keep_good(docs: DataFrame, least_group: int = LEAST_GROUP) -> DataFrame:
     """The documents that the rules keep, with the columns they came with."""
-    return shielded(docs, ("text", "lang", "source"), lambda d: apply_rules(d).where("q_kept").select(*d.columns))
+    return shielded(docs, ("text", "lang", "source"), lambda d: apply_rules(d, least_group=least_group).where("q_kept").select(*d.columns))

@@ -7,11 +7,12 @@ holds the key with each of its bits wiped in turn; two keys that differ in one b
 entry that wipes it, and equal keys share all, of which the first is enough. Candidates meet by
 equality on (choice, wiped bit, key) and are verified on all 64 bits.
 
-Which choices to index is a plan that follows the count of distinct fingerprints: three segments
-(20 shared bits) while these are few, two of five (24 to 25 bits) and four of seven (35 or more)
-beyond; all are exact. Rows with the same fingerprint are one entry of the index. A bucket is
-never expanded to pairs: a task emits at most a spanning forest of the links that it verified,
-and a bucket too large for one task is cut into blocks whose pairs are dealt out as rows.
+Which choices to index is a plan that follows the count of distinct fingerprints: for distance 4,
+three segments (20 shared bits) while these are few, two of five (24 to 25 bits) and four of seven
+(35 or more) beyond; all are exact. Rows with the same fingerprint are one entry of the index. A
+bucket is never expanded to pairs: a task emits at most a spanning forest of the links that it
+verified. What shares a bucket too large for one task is indexed again by the next finer plan, and
+by the finest one such a bucket is cut into blocks whose pairs are dealt out as rows.
 
 Defined results: a null or wordless text has fingerprint zero and is linked like any other;
 repeated rows fall in the same class; a null id takes part but never names a class that has
@@ -22,6 +23,7 @@ added ones carry the prefix ``s_``.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 from itertools import combinations
 
 import numpy as np
@@ -29,8 +31,9 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, functions as F, types as T
 
-from boolsel.llm.columns import shielded
+from boolsel.llm.columns import only, shielded
 from boolsel.llm.components import connected_components
+from boolsel.llm.memo import give_back
 from boolsel.llm.words import byte_words, slices
 from boolsel.plans.scratch import materialise
 
@@ -67,20 +70,17 @@ def fingerprint(text: str | None) -> int:
     return int(np.packbits(2 * counts > len(hashes), bitorder="little").view("<u8")[0])
 
 
-def with_fingerprints(docs: DataFrame, text: str = "text", carry: list[str] | None = None) -> DataFrame:
-    """``carry`` columns (all by default) and the fingerprint as the signed long ``s_print``."""
-    keep = docs.columns if carry is None else carry
-    source = docs.select(*[F.col(f"`{c}`") for c in keep], F.col(f"`{text}`").alias("s_text"))
-    schema = T.StructType([docs.schema[c] for c in keep] + [T.StructField("s_print", T.LongType(), False)])
+@F.arrow_udf(T.LongType())
+def _prints(texts: pa.Array) -> pa.Array:
+    found = [np.array([fingerprint(x) for x in part.to_pylist()], np.uint64).view(np.int64) for part in slices(texts)]
+    give_back()
+    return pa.array(np.concatenate([np.zeros(0, np.int64), *found]))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for part in slices(batch):
-                prints = np.array([fingerprint(x) for x in part.column("s_text").to_pylist()], np.uint64)
-                columns = [part.column(i) for i in range(part.num_columns - 1)]
-                yield pa.RecordBatch.from_arrays([*columns, pa.array(prints.view(np.int64))], [*keep, "s_print"])
 
-    return source.mapInArrow(run, schema)
+def with_fingerprints(docs: DataFrame, text: str = "text", carry: list[str] | None = None) -> DataFrame:
+    """``carry`` columns (all by default) and the fingerprint as the signed long ``s_print``; only the text goes to Python."""
+    keep = docs.columns if carry is None else carry
+    return docs.select(*[F.col(f"`{c}`") for c in keep], _prints(F.col(f"`{text}`")).alias("s_print"))
 
 
 def choices(segments: int, take: int) -> list[np.ndarray]:
@@ -91,12 +91,16 @@ def choices(segments: int, take: int) -> list[np.ndarray]:
     ]
 
 
-def plan_for(distinct: int) -> tuple[int, int]:
-    """Segments and how many of them form a key, for this many distinct fingerprints.
+def plans_for(distinct: int, distance: int = DISTANCE) -> list[tuple[int, int]]:
+    """Plans, coarsest first, for this many distinct fingerprints: segments, and how many of them form a key.
 
-    With distance 4, the best one of 3, two of 5 or four of 7 segments differ in one bit at most.
+    Of distance // 2 + 1 segments one differs in one bit at most; of distance + 1, two together; of
+    distance + 3, four together (to have two bits in them, more than ``distance`` bits must differ).
     """
-    return (3, 1) if distinct < 1 << 24 else (5, 2) if distinct < 1 << 30 else (7, 4)
+    if not 0 <= distance <= 61:
+        raise ValueError("the distance is from 0 to 61 bits")
+    plans = [(distance // 2 + 1, 1), (max(distance + 1, 2), 2), (max(distance + 3, 4), 4)]
+    return plans[0 if distinct < 1 << 24 else 1 if distinct < 1 << 30 else 2 :]
 
 
 def _index(prints: DataFrame, plan: tuple[int, int]) -> DataFrame:
@@ -190,28 +194,57 @@ def _settle(distance: int):
         )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys, prints = np.zeros(0, np.int64), np.zeros(0, np.uint64)
-        for batch in batches:
-            keys = np.concatenate([keys, batch.column(0).to_numpy()])
-            prints = np.concatenate([prints, batch.column(1).to_numpy().view(np.uint64)])
-            if not len(keys):
-                continue
-            whole = int(np.searchsorted(keys, keys[-1], "left"))  # the last run may go on
-            if whole >= 100_000:
+        held: list[tuple[np.ndarray, np.ndarray]] = []
+        rows, left = 0, 0  # rows held; blocks of the first run held that have left already
+
+        def settled(last: bool) -> Iterator[pa.RecordBatch]:
+            """Close the runs held but, unless it is the ``last``, the last one, of which whole blocks leave if it is large."""
+            nonlocal held, rows, left
+            keys, prints = (np.concatenate(x) for x in zip(*held, strict=True))
+            if left:  # the first run goes on, or ends
+                n = int(np.searchsorted(keys, keys[0], "right"))
+                if last or n < len(keys):
+                    yield emit([], [(int(keys[0]), left + i, np.sort(prints[at : min(at + BLOCK, n)]).tobytes()) for i, at in enumerate(range(0, n, BLOCK))])
+                    keys, prints, left = keys[n:], prints[n:], 0
+            whole = len(keys) if last or not len(keys) else 0 if left else int(np.searchsorted(keys, keys[-1], "left"))
+            if whole:
                 yield emit(*close(keys[:whole], prints[:whole]))
-                keys, prints = keys[whole:], prints[whole:]
-        if len(keys):
-            yield emit(*close(keys, prints))
+            keys, prints = keys[whole:], prints[whole:]
+            if len(keys) > 2 * BLOCK:
+                n = len(keys) // BLOCK - 1
+                yield emit([], [(int(keys[0]), left + i, np.sort(prints[i * BLOCK : (i + 1) * BLOCK]).tobytes()) for i in range(n)])
+                keys, prints, left = keys[n * BLOCK :], prints[n * BLOCK :], left + n
+            held, rows = ([(keys, prints)] if len(keys) else []), len(keys)
+
+        for batch in batches:
+            if batch.num_rows:
+                held.append((batch.column(0).to_numpy(), batch.column(1).to_numpy().view(np.uint64)))
+                rows += batch.num_rows
+                if rows >= 100_000:
+                    yield from settled(False)
+        if held:
+            yield from settled(True)
 
     return run
 
 
+def _blocks_to_prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for members in batch.column(0).to_pylist():
+            yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(members, np.int64))], ["s_print"])
+
+
 def links(prints: DataFrame, distance: int = DISTANCE) -> DataFrame:
     """Links (a, b) between distinct fingerprints ``s_print``, enough to join all within reach."""
-    plan = plan_for(prints.count())
-    keyed = _index(prints, plan).repartition("key").sortWithinPartitions("key")
-    found = materialise(keyed.mapInArrow(_settle(distance), _EDGE), "simhash")
-    blocks = found.where("members is not null").select("key", "block", "members")
+    out: list[DataFrame] = []
+    for plan in plans_for(prints.count(), distance):
+        keyed = _index(prints, plan).repartition("key").sortWithinPartitions("key")
+        found = materialise(keyed.mapInArrow(_settle(distance), _EDGE), "simhash")
+        out.append(found.where("a is not null").select("a", "b"))
+        blocks = found.where("members is not null").select("key", "block", "members")
+        if blocks.isEmpty():
+            break
+        prints = blocks.select("members").mapInArrow(_blocks_to_prints, "s_print bigint").distinct()
     pairs = blocks.alias("x").join(blocks.alias("y"), (F.col("x.key") == F.col("y.key")) & (F.col("x.block") <= F.col("y.block")))
     pairs = pairs.select(F.col("x.members").alias("x"), F.col("y.members").alias("y"), (F.col("x.block") == F.col("y.block")).alias("same"))
 
@@ -222,7 +255,8 @@ def links(prints: DataFrame, distance: int = DISTANCE) -> DataFrame:
                 pair = np.array(got, np.uint64).reshape(-1, 2).view(np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(pair[:, 0]), pa.array(pair[:, 1])], ["a", "b"])
 
-    return found.where("a is not null").select("a", "b").unionByName(pairs.mapInArrow(cross, "a bigint, b bigint"))
+    out.append(pairs.mapInArrow(cross, "a bigint, b bigint"))
+    return reduce(DataFrame.unionByName, out)
 
 
 def classes(printed: DataFrame, key: str = "doc_id", distance: int = DISTANCE) -> DataFrame:
@@ -236,7 +270,7 @@ def classes(printed: DataFrame, key: str = "doc_id", distance: int = DISTANCE) -
 
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """One row per document: ``key``, s_print and s_least, the class that it belongs to."""
-    printed = materialise(with_fingerprints(docs, text, [key]), "fingerprints")
+    printed = materialise(with_fingerprints(only(docs, key, text), text, [key]), "fingerprints")
     return printed.join(classes(printed, key), "s_print").select(key, "s_print", "s_least")
 
 

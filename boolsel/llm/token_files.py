@@ -36,16 +36,16 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F, types as T
 
 from boolsel.llm.columns import only
-from boolsel.llm.memo import Memo, at_spaces, spread
+from boolsel.llm.memo import Memo, at_spaces, give_back, spread
 from boolsel.llm.simple8b import pack, unpack
 from boolsel.llm.words import slices
 
 MAGIC = "S8BTOK1"
 BLOCK_IDS = 1 << 18
 #: Bytes that a worker remembers of pieces, twice over.
-PIECES_BYTES = 40_000_000
+PIECES_BYTES = 32_000_000
 #: Bytes of text whose distinct parts are found at once.
-SLICE = 12_000_000
+SLICE = 8_000_000
 _CUT = re.compile(r" (?=\S)")
 # Fixed value: the rule by which byte-level vocabularies cut texts to pieces.
 _PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
@@ -220,6 +220,7 @@ def write_tokens(docs: DataFrame, path: str, vocabulary: str, end_id: int, key:
                         keys, parts, counts, held, block = [], [], [], 0, block + 1
         if keys:
             yield close()
+        give_back()
 
     ordered.select("key", "text").mapInArrow(run, _BLOCKS).write.parquet(f"{path}/blocks")
 
