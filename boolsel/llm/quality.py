@@ -16,7 +16,6 @@ the other functions add carry the prefix ``q_``.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
