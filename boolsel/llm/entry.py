@@ -63,7 +63,7 @@ def op4_source_schedule(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_warc_derivatives(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return warc.digest(_table(spark, sf_dir, "pages"))
+    return warc.digest(_table(spark, sf_dir, "pages"), fresh_path(spark, "warc"))
 
 
 def op6_url_ngrams(spark: SparkSession, sf_dir: str) -> DataFrame:

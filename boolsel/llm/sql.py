@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from functools import reduce
+from html.entities import html5
 
 from boolsel.llm import mixing, quality, secret_ledger, warc
 
@@ -118,12 +119,26 @@ select conv_id, count(*) n_turns, sha256(string_agg(r || chr(10) || t || chr(10)
   sum(length(f))::bigint formatted_chars from s group by conv_id"""
 
 
+def _references(text: str) -> tuple[str, str]:
+    """``text`` with its character references decoded once each, and the table of names and numbers that it needs."""
+    spaces = "\t\n\f\r \xa0"
+    names = "map {" + ", ".join(f"'{_quote(n)}': '{_quote(''.join(' ' if c in spaces else c for c in v))}'" for n, v in html5.items()) + "}"
+    windows = "map {" + ", ".join(f"{n}: '{bytes([n]).decode('cp1252', 'ignore') or chr(n)}'" for n in range(128, 160)) + "}"
+    short = "|".join(sorted((n for n in html5 if not n.endswith(";")), key=lambda n: -len(n)))
+    digits = "regexp_replace(regexp_extract(p, '^#([0-9]+|[xX][0-9a-fA-F]+)', 1), '^[xX]?0*', '')"
+    number = f"case when length({digits}) not between 1 and 7 then 0 when regexp_matches(p, '^#[xX]') then ('0x' || {digits})::bigint else {digits}::bigint end"
+    said = f"""list_transform([{number}], lambda n: case when n = 0 or n between 55296 and 57343 or n > 1114111 then chr(65533) when n in ({", ".join(str(ord(c)) for c in spaces)}) then ' '
+      when n between 1 and 31 or n = 127 or n between 64976 and 65007 or n & 65534 = 65534 then '' when n between 128 and 159 then windows_map[n] else chr(n::int) end)[1]"""
+    decoded = f"""case when regexp_matches(p, '^#([0-9]|[xX][0-9a-fA-F])') then {said} || regexp_replace(regexp_replace(p, '^#([0-9]+|[xX][0-9a-fA-F]+)', ''), '^;', '')
+      when starts_with(p, '#') then null when instr(p, ';') between 2 and 33 and names_map[left(p, instr(p, ';'))] is not null then names_map[left(p, instr(p, ';'))] || substring(p, instr(p, ';') + 1)
+      else names_map[nullif(regexp_extract(p, '^({short})'), '')] || substring(p, length(regexp_extract(p, '^({short})')) + 1) end"""
+    return f"array_to_string(list_transform(string_split({text}, '&'), lambda p, i: case when i = 1 then p else coalesce({decoded}, '&' || p) end), '')", f"refs as materialized (select {names} names_map, {windows} windows_map)"
+
+
 def _warc() -> str:
     text = f"translate(regexp_replace(coalesce(html, ''), '{_quote(warc.HIDDEN)}', ' ', 'g'), chr(10) || chr(13) || chr(9) || chr(12) || chr(11), '     ')"
     text = f"regexp_replace({text}, '{_quote(warc.BREAKS)}', chr(10), 'g')"
-    text = f"regexp_replace({text}, '{warc.TAG}', '', 'g')"
-    for name, plain in warc.NAMED:
-        text = f"replace({text}, '{name}', '{_quote(plain)}')"
+    text, refs = _references(f"regexp_replace({text}, '{warc.TAG}', '', 'g')")
     text = f"regexp_replace(regexp_replace({text}, ' {{2,}}', ' ', 'g'), ' ?\\n[ \\n]*', chr(10), 'g')"
     text = f"trim(regexp_replace({text}, '^\\n|\\n$', '', 'g'), ' ')"
     uid = lambda k, a, b: (
@@ -131,17 +146,18 @@ def _warc() -> str:
     )
     crlf = "chr(13) || chr(10)"
     return f"""
-with p as (select page_id, coalesce(url, '') target, coalesce(html, '') html, strlen(coalesce(html, '')) n from pages),
+with {refs}, p as (select page_id, replace(replace(coalesce(url, ''), chr(13), '%0D'), chr(10), '%0A') target, coalesce(html, '') html, strlen(coalesce(html, '')) n from pages),
 b as (select *, 'HTTP/1.1 200 OK' || {crlf} || 'Content-Type: text/html; charset=utf-8' || {crlf} || 'Content-Length: ' || n || {crlf} || {crlf} || html block from p),
 r as (select *, 'sha256:' || sha256(block) bd, 'sha256:' || sha256(html) pd, {uid("response", "target", "'sha256:' || sha256(block)")} rid from b),
 m as (select page_id, target, 'metadata' kind, 'application/warc-fields' ct, rid, pd, 'source-record: ' || rid || {crlf} || 'source-block-digest: ' || bd || {crlf} || 'source-payload-digest: ' || pd || {crlf}
   || 'http-status: 200' || {crlf} || 'http-content-type: text/html; charset=utf-8' || {crlf} || 'payload-bytes: ' || n || {crlf}
-  || 'title: ' || trim(regexp_replace(regexp_extract(html, '(?is)<title[^>]*>(.*?)</title', 1), '\\s+', ' ', 'g'), ' ') || {crlf}
-  || 'links: ' || len(regexp_extract_all(html, '(?i)<a\\b[^>]*href')) || {crlf} block from r
-  union all select page_id, target, 'conversion', 'text/plain', rid, pd, {text} from r),
+  || 'title: ' || trim(regexp_replace(regexp_extract(html, '{_quote(warc.TITLE)}', 1), '\\s+', ' ', 'g'), ' ') || {crlf}
+  || 'links: ' || len(regexp_extract_all(html, '{_quote(warc.LINK)}')) || {crlf} block from r
+  union all select page_id, target, 'conversion', 'text/plain', rid, pd, {text} from r, refs),
 i as (select *, case kind when 'metadata' then {uid("metadata", "target", "rid")} else {uid("conversion", "target", "rid")} end record_id, 'sha256:' || sha256(block) block_digest from m),
 w as (select *, '{warc.VERSION}' || {crlf} || 'WARC-Type: ' || kind || {crlf} || 'WARC-Record-ID: ' || record_id || {crlf} || 'WARC-Refers-To: ' || rid || {crlf} || 'WARC-Target-URI: ' || target || {crlf}
-  || 'WARC-Date: {warc.DATE}' || {crlf} || 'WARC-Block-Digest: ' || block_digest || {crlf} || 'Content-Type: ' || ct || {crlf} || 'Content-Length: ' || strlen(block) || {crlf} || {crlf} || block || {crlf} || {crlf} rec from i)
+  || 'WARC-Date: {warc.DATE}' || {crlf} || 'WARC-Block-Digest: ' || block_digest || {crlf} || 'WARC-Payload-Digest: ' || pd || {crlf} || coalesce('Page-ID: ' || page_id || {crlf}, '')
+  || 'Content-Type: ' || ct || {crlf} || 'Content-Length: ' || strlen(block) || {crlf} || {crlf} || block || {crlf} || {crlf} rec from i)
 select page_id, kind, record_id, rid refers_to, block_digest, pd payload_digest, strlen(block) block_bytes, strlen(rec) record_bytes, sha256(rec) record_sha256 from w"""
 
 

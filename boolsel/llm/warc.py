@@ -4,31 +4,37 @@ A response record carries the page as an HTTP message. Its derivatives name it i
 ``WARC-Refers-To`` and keep its target, date and digests: the metadata record describes the
 response (status, type, lengths, digests, title, link count) as lines of fields, the conversion
 record holds the page's visible text. Record ids are name-based, from the target and the digest of
-the source block, so a rerun writes the same ids. Everything is built from SQL functions; a row per
-record leaves for the sink, where records can be concatenated to files.
+the source block, so a rerun writes the same ids. Everything is built from SQL functions; ``write``
+lays the records one after the other in files, which ``read`` takes apart by their content lengths.
 
 Defined results: a null page is an empty one and a null url an empty target; repeated rows give
 repeated records with equal ids; an empty table gives no records. Character references of text are
 decoded once each, by the standard's table of names (those that may stand without a semicolon
-included) or by number; white space and no-break spaces so written are spaces. The input may have
-any further columns; what is added carries the prefix ``w_`` inside.
+included) or by number; white space and no-break spaces so written are spaces. A comment, script,
+style, head or tag that is not closed goes on to the page's end; a "<" that no letter, "/", "!" or "?"
+follows is text. Line breaks of a url are written as its percent codes. The input may have any
+further columns; what is added carries the prefix ``w_`` inside.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from html.entities import html5, name2codepoint
 
-from pyspark.sql import Column, DataFrame, functions as F
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession, functions as F
+
+from boolsel.llm.columns import only
 
 VERSION, SOFTWARE = "WARC/1.1", "boolsel-derivatives"
 DATE = "2024-01-01T00:00:00Z"
 # The pattern of what has no visible text, tags that break a line, named characters.
-HIDDEN = r"(?is)<(?:!--.*?--|script\b.*?</script\s*|style\b.*?</style\s*|head\b.*?</head\s*)>"
+# All accept the end of the page where they lack theirs, so no opening is searched to the end twice.
+HIDDEN = r"(?is)<(?:!--.*?(?:-->|\z)|script\b.*?(?:</script\s*>|\z)|style\b.*?(?:</style\s*>|\z)|head\b.*?(?:</head\s*>|\z))"
 BLANKS = "\n\r\t\f\x0b"
-BREAKS = r"(?i)</?(?:p|br|div|li|ul|ol|h[1-6]|tr|table|article|nav|section|header|footer|body|html|title)\b[^>]*>"
-TAG = r"<[^>]*>"
-# The few references that the query's SQL decodes.
-NAMED = (("&nbsp;", " "), ("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&#39;", "'"), ("&apos;", "'"), ("&amp;", "&"))
+BREAKS = r"(?i)</?(?:p|br|div|li|ul|ol|h[1-6]|tr|table|article|nav|section|header|footer|body|html|title)\b[^>]*(?:>|\z)"
+TAG = r"<[A-Za-z/!?][^>]*(?:>|\z)"
+TITLE, LINK = r"(?is)<title\b[^>]*(?:>|\z)(.*?)(?:</title|\z)", r"(?i)<a\b[^<>]*href"
 
 SPACES = "\t\n\f\r \xa0"
 
@@ -102,9 +108,11 @@ def _record_id(kind: str, target: Column, digest: Column) -> Column:
 
 def responses(pages: DataFrame, key: str = "page_id", url: str = "url", html: str = "html", date: str = DATE) -> DataFrame:
     """Response records of crawled pages, in the columns of ``RECORD``."""
-    body = F.coalesce(F.col(f"`{html}`"), F.lit(""))
+    pages = only(pages, key, url, html).toDF("page_id", "url", "html")
+    body = F.coalesce("html", F.lit(""))
     head = F.concat(F.lit("HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: "), F.octet_length(body).cast("string"), F.lit("\r\n\r\n"))
-    rows = pages.select(F.col(f"`{key}`").alias("page_id"), F.coalesce(F.col(f"`{url}`"), F.lit("")).alias("target"), body.alias("w_body"), head.alias("w_head"))
+    target = F.replace(F.replace(F.coalesce("url", F.lit("")), F.lit("\r"), F.lit("%0D")), F.lit("\n"), F.lit("%0A"))
+    rows = pages.select("page_id", target.alias("target"), body.alias("w_body"), head.alias("w_head"))
     rows = rows.withColumn("block", F.concat("w_head", "w_body")).withColumn("block_digest", _digest(F.col("block")))
     return rows.select(
         "page_id", F.lit("response").alias("kind"), _record_id("response", F.col("target"), F.col("block_digest")).alias("record_id"), F.lit(None).cast("string").alias("refers_to"),
@@ -115,8 +123,8 @@ def responses(pages: DataFrame, key: str = "page_id", url: str = "url", html: st
 def derivatives(source: DataFrame) -> DataFrame:
     """A metadata and a conversion record for each response record of ``source``."""
     rows = source.where("kind = 'response'").withColumn("w_html", F.substring(F.col("block"), F.instr("block", "\r\n\r\n") + 4, F.length("block")))
-    title = F.trim(F.regexp_replace(F.regexp_extract("w_html", r"(?is)<title[^>]*>(.*?)</title", 1), r"\s+", " "))
-    links = F.regexp_count("w_html", F.lit(r"(?i)<a\b[^>]*href"))
+    title = F.trim(F.regexp_replace(F.regexp_extract("w_html", TITLE, 1), r"\s+", " "))
+    links = F.regexp_count("w_html", F.lit(LINK))
     lines = {
         "source-record": F.col("record_id"), "source-block-digest": F.col("block_digest"), "source-payload-digest": F.col("payload_digest"),
         "http-status": F.regexp_extract("block", r"^HTTP/\S+ (\d+)", 1), "http-content-type": F.regexp_extract("block", r"(?i)\r\nContent-Type: ([^\r\n]*)", 1),
@@ -133,21 +141,76 @@ def derivatives(source: DataFrame) -> DataFrame:
     return made.select("page_id", "kind", name.alias("record_id"), "refers_to", "target", "date", "content_type", "block_digest", "payload_digest", "block")
 
 
-def serialised(records: DataFrame) -> DataFrame:
-    """``records`` with ``record``: the whole record in bytes, as it stands in a WARC file."""
+def _written(records: DataFrame) -> Column:
+    """A record as it stands in a file, without the two line breaks that end it."""
     header = [
         ("WARC-Type", F.col("kind")), ("WARC-Record-ID", F.col("record_id")), ("WARC-Refers-To", F.col("refers_to")), ("WARC-Target-URI", F.col("target")), ("WARC-Date", F.col("date")),
-        ("WARC-Block-Digest", F.col("block_digest")), ("WARC-Payload-Digest", F.when(F.col("kind") == "response", F.col("payload_digest"))), ("Content-Type", F.col("content_type")),
+        ("WARC-Block-Digest", F.col("block_digest")), ("WARC-Payload-Digest", F.col("payload_digest")), ("Page-ID", F.col("page_id").cast("string")), ("Content-Type", F.col("content_type")),
         ("Content-Length", F.octet_length("block").cast("string")),
     ]
     lines = [F.coalesce(F.concat(F.lit(f"{k}: "), v, F.lit("\r\n")), F.lit("")) for k, v in header]
-    whole = F.concat(F.lit(f"{VERSION}\r\n"), *lines, F.lit("\r\n"), F.col("block"), F.lit("\r\n\r\n"))
-    return records.withColumn("record", whole.cast("binary"))
+    return F.concat(F.lit(f"{VERSION}\r\n"), *lines, F.lit("\r\n"), F.col("block"))
 
 
-def digest(pages: DataFrame) -> DataFrame:
-    """Per derived record of the pages: ids, digests and sizes."""
-    made = serialised(derivatives(responses(pages)))
+def serialised(records: DataFrame) -> DataFrame:
+    """``records`` with ``record``: the whole record in bytes, as it stands in a WARC file."""
+    return records.withColumn("record", F.concat(_written(records), F.lit("\r\n\r\n")).cast("binary"))
+
+
+def write(records: DataFrame, path: str, per_file: int = 20_000) -> None:
+    """WARC files of at most ``per_file`` records each in the folder ``path``.
+
+    The text sink ends each record with the two line breaks that the format asks for, and its commit
+    protocol makes the write safe against lost executors.
+    """
+    records.select(_written(records)).write.option("lineSep", "\r\n\r\n").option("maxRecordsPerFile", per_file).text(path)
+
+
+FIELDS = (("kind", "warc-type"), ("record_id", "warc-record-id"), ("refers_to", "warc-refers-to"), ("target", "warc-target-uri"), ("date", "warc-date"), ("content_type", "content-type"), ("block_digest", "warc-block-digest"), ("payload_digest", "warc-payload-digest"))
+
+
+def parsed(data: bytes) -> Iterator[tuple[dict[str, str], bytes, bytes]]:
+    """The records of a file: header fields by lower-case name, block, and the whole record."""
+    at = 0
+    while at < len(data):
+        head = data.index(b"\r\n\r\n", at)
+        version, *lines = data[at:head].decode().split("\r\n")
+        if not version.startswith("WARC/"):
+            raise ValueError(f"no record begins at byte {at}")
+        fields = {k.lower(): v for k, v in (x.split(": ", 1) for x in lines)}
+        end = head + 4 + int(fields["content-length"])
+        if data[end : end + 4] != b"\r\n\r\n":
+            raise ValueError(f"the record at byte {at} does not end where its length says")
+        yield fields, data[head + 4 : end], data[at : end + 4]
+        at = end + 4
+
+
+def read(spark: SparkSession, path: str, batch: int = 2_000) -> DataFrame:
+    """Records of WARC files: page_id, the FIELDS, block and record (both in binary). A file is read whole, records leave in batches."""
+    names = ["page_id", *[n for n, _ in FIELDS], "block", "record"]
+    schema = "page_id bigint, " + ", ".join(f"{n} string" for n, _ in FIELDS) + ", block binary, record binary"
+    kinds = [pa.int64(), *[pa.string()] * len(FIELDS), pa.binary(), pa.binary()]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for files in batches:
+            for i in range(files.num_rows):
+                rows: list[tuple] = []
+                for fields, block, record in parsed(files.column(0)[i].as_buffer().to_pybytes()):
+                    page = fields.get("page-id")
+                    rows.append((None if page is None else int(page), *[fields.get(k) for _, k in FIELDS], block, record))
+                    if len(rows) == batch:
+                        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names)
+                        rows = []
+                if rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names)
+
+    return spark.read.format("binaryFile").load(path).select("content").mapInArrow(run, schema)
+
+
+def digest(pages: DataFrame, path: str) -> DataFrame:
+    """Per derived record of the pages, read back from the files that are written to ``path``: ids, digests and sizes."""
+    write(derivatives(responses(pages)), path)
+    made = read(pages.sparkSession, path)
     return made.select(
         "page_id", "kind", "record_id", "refers_to", "block_digest", "payload_digest",
         F.octet_length("block").cast("bigint").alias("block_bytes"), F.octet_length("record").cast("bigint").alias("record_bytes"), F.sha2("record", 256).alias("record_sha256"),
