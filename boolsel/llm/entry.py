@@ -58,7 +58,8 @@ def op3_blob_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op4_source_schedule(spark: SparkSession, sf_dir: str) -> DataFrame:
     taken = mixing.mix_documents(_table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
     return taken.select(
-        "doc_id", "size", F.col("m_size").alias("source_size"), F.col("m_target").alias("target"), F.col("m_taken").alias("taken")
+        "doc_id", "size", F.col("m_size").alias("source_size"), F.col("m_target").alias("target"), F.col("m_taken").alias("taken"),
+        F.get("m_slots", F.lit(0)).alias("first_slot"),
     )
 
 

@@ -7,7 +7,8 @@ i-th van der Corput point, so any stretch of the schedule is close to the target
 ranked within their source, and the r-th slot of a source takes its block r modulo the number of
 its blocks. The few slots by which the points miss a source's count are moved to the sources
 that lack them, and a source's last block is cut where its target is reached, so every source
-contributes its target to within a token and no document is taken more than twice.
+contributes its target to within a token and no document is taken more than twice. A document has the
+slots at which the schedule draws the block with its start, and ``mixed`` lays documents out by them.
 
 Nothing depends on one task holding a source: positions and ranks are running sums over fine
 buckets plus sums over the buckets' totals.
@@ -21,7 +22,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
-from boolsel.llm.columns import shielded
+from boolsel.llm.columns import only, shielded
 from boolsel.llm.words import WORD
 from boolsel.plans.scratch import materialise
 
@@ -91,8 +92,21 @@ def _bit_reversed(i: Column) -> Column:
     return F.shiftleft(i, 32).bitwiseOR(F.shiftrightunsigned(i, 32))
 
 
+def _before(sums: DataFrame, at: str, coarse: Column) -> DataFrame:
+    """Sums ``n`` per (m_id, ``at``) with ``before``, those of a source's smaller ``at``: running sums over ``coarse`` parts and inside each, so no task orders all of a source's."""
+    parted = sums.withColumn("m_part", coarse)
+    parts = parted.groupBy("m_id", "m_part").agg(F.sum("n").alias("m_sum"))
+    parts = parts.withColumn("m_sum", F.sum("m_sum").over(Window.partitionBy("m_id").orderBy("m_part")) - F.col("m_sum"))
+    inside = F.sum("n").over(Window.partitionBy("m_id", "m_part").orderBy(at)) - F.col("n")
+    return parted.withColumn("before", inside).join(parts, ["m_id", "m_part"]).withColumn("before", F.col("before") + F.col("m_sum")).drop("m_part", "m_sum")
+
+
 def schedule(sources: DataFrame) -> DataFrame:
-    """Rows (slot, m_id, rank): what source each slot draws from, and its how-manieth block that is."""
+    """Rows (slot, m_id, rank): what source each slot draws from, and its how-manieth block that is.
+
+    The points miss a source's count by a few slots that grow as the logarithm of all slots; these alone are
+    numbered in one task.
+    """
     spark = sources.sparkSession
     counts = sources.where("m_slots > 0").select("m_id", "m_slots")
     total = counts.agg(F.coalesce(F.sum("m_slots"), F.lit(0))).first()[0]
@@ -106,9 +120,8 @@ def schedule(sources: DataFrame) -> DataFrame:
     slots = spark.range(total).select(F.col("id").alias("slot"), x.alias("x")).withColumn("bin", F.expr(f"x div {wide}"))
     drawn = slots.join(stretch, "bin").where("x >= lo and x < hi").select("slot", "m_id", "m_slots", F.expr(f"slot div {_CHUNK}").alias("chunk"))
     drawn = materialise(drawn, "slots")
-    by = Window.partitionBy("m_id").orderBy("chunk")
     chunks = drawn.groupBy("m_id", "chunk").agg(F.count("*").alias("n"))
-    chunks = chunks.withColumn("before", F.sum("n").over(by) - F.col("n"))
+    chunks = _before(chunks, "chunk", F.expr(f"chunk div {_CHUNK}"))
     inside = F.row_number().over(Window.partitionBy("m_id", "chunk").orderBy("slot")) - 1
     ranked = drawn.withColumn("inside", inside).join(chunks, ["m_id", "chunk"])
     ranked = ranked.select("slot", "m_id", "m_slots", (F.col("before") + F.col("inside")).alias("rank"))
@@ -131,8 +144,7 @@ def positions(sized: DataFrame, sources: DataFrame, key: str) -> DataFrame:
     shuffled = F.md5(F.concat(F.lit("mix:"), F.coalesce(F.col(key).cast("string"), F.lit(""))))
     joined = joined.withColumn("m_hash", shuffled).withColumn("m_bucket", F.substring("m_hash", 1, digits))
     totals = joined.groupBy("m_id", "m_bucket").agg(F.sum("size").alias("n"))
-    by = Window.partitionBy("m_id").orderBy("m_bucket")
-    totals = totals.select("m_id", "m_bucket", (F.sum("n").over(by) - F.col("n")).alias("m_before"))
+    totals = _before(totals, "m_bucket", F.substring("m_bucket", 1, digits // 2)).select("m_id", "m_bucket", F.col("before").alias("m_before"))
     ties = [c for c in (key, "size", "m_row") if c in sized.columns]
     inner = Window.partitionBy("m_id", "m_bucket").orderBy("m_hash", *ties).rowsBetween(Window.unboundedPreceding, 0)
     placed = joined.withColumn("m_upto", F.sum("size").over(inner)).join(totals, ["m_id", "m_bucket"])
@@ -142,8 +154,9 @@ def positions(sized: DataFrame, sources: DataFrame, key: str) -> DataFrame:
 def mix(sized: DataFrame, key: str = "doc_id", block: int = BLOCK, **rules) -> tuple[DataFrame, DataFrame]:
     """The mix of rows (key, source, size): what each row gives, and the schedule.
 
-    The first result has the given columns, m_size and m_target of the source, and m_taken, the
-    tokens that the mix takes of the row, repeats counted.
+    The first result has the given columns, m_size and m_target of the source, m_taken, the tokens that
+    the mix takes of the row, repeats counted, and m_slots, the slots of the schedule at which the block
+    with the row's start (with its first taken token, if only a later block is taken) is drawn, in order.
     """
     sources = materialise(_laid_out(targets(sized, **rules), block), "sources")
     slots = materialise(schedule(sources), "schedule")
@@ -156,33 +169,49 @@ def mix(sized: DataFrame, key: str = "doc_id", block: int = BLOCK, **rules) -> t
     drawn = drawn.agg(
         F.sum(F.when(F.expr("rank div m_blocks") < F.col("m_full"), 1).otherwise(0)).alias("whole"),
         F.sum(F.when(F.expr("rank div m_blocks") >= F.col("m_full"), 1).otherwise(0)).alias("part"),
+        F.sort_array(F.collect_list(F.when(F.expr("rank div m_blocks") < F.col("m_full"), F.col("slot")))).alias("whole_slots"),  # a block is drawn once a pass
+        F.min(F.when(F.expr("rank div m_blocks") >= F.col("m_full"), F.col("slot"))).alias("part_slot"),
     )
     length = F.col("hi") - F.col("lo")
     part = F.greatest(F.lit(0), F.least("hi", "m_rest") - F.col("lo"))
     given = F.coalesce(F.col("whole") * length + F.col("part") * part, F.lit(0))
     out = [*sized.columns, "m_size", "m_target"]
-    taken = cut.join(drawn, ["m_id", "m_block"], "left").groupBy("m_id", "m_start", *out).agg(F.sum(given).cast("bigint").alias("m_taken"))
-    none = placed.where("size = 0").select(*out, F.lit(0).cast("bigint").alias("m_taken"))
-    return taken.select(*out, "m_taken").unionByName(none), slots
+    at = F.when(part > 0, F.sort_array(F.concat("whole_slots", F.array_compact(F.array("part_slot"))))).otherwise(F.col("whole_slots"))
+    first = F.min_by(at, F.when(F.size(at) > 0, F.col("m_block")))
+    joined = cut.join(drawn, ["m_id", "m_block"], "left")
+    taken = joined.groupBy("m_id", "m_start", *out).agg(F.sum(given).cast("bigint").alias("m_taken"), first.alias("m_slots"))
+    nowhere = F.expr("cast(array() as array<bigint>)")
+    none = placed.where("size = 0").select(*out, F.lit(0).cast("bigint").alias("m_taken"), nowhere.alias("m_slots"))
+    return taken.select(*out, "m_taken", F.coalesce("m_slots", nowhere).alias("m_slots")).unionByName(none), slots
 
 
 def mix_documents(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", block: int = BLOCK) -> DataFrame:
-    """Per document: key, source, size, m_size, m_target and m_taken."""
-    sized = docs.select(F.col(f"`{key}`").alias(key), F.col(f"`{source}`").alias("source"), word_count(F.col(f"`{text}`")).alias("size"))
+    """Per document: key, source, size, m_size, m_target, m_taken and m_slots."""
+    sized = only(docs, key, text, source).select(F.col(f"`{key}`"), F.col(f"`{source}`").alias("source"), word_count(F.col(f"`{text}`")).alias("size"))
     return mix(materialise(sized, "sizes"), key, block)[0]
 
 
-def mixed(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", block: int = BLOCK) -> DataFrame:
-    """The documents as often as the mix takes them: their taken share of their size, rounded."""
-    return shielded(docs, (key, text, source), lambda d: _mixed(d, key, text, source, block))
+def mixed(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", block: int = BLOCK, order: str = "file") -> DataFrame:
+    """The documents as often as the mix takes them (their taken share of their size, rounded), in the order of the schedule.
+
+    A copy stands where its start is drawn. With ``order="file"`` each partition, and so each file written of
+    it, holds a random part of the documents in that order; with "global" the partitions follow each other
+    in it too, for one more shuffle of the texts.
+    """
+    if order not in ("file", "global"):
+        raise ValueError("order is file or global")
+    return shielded(docs, (key, text, source), lambda d: _mixed(d, key, text, source, block, order))
 
 
-def _mixed(docs: DataFrame, key: str, text: str, source: str, block: int) -> DataFrame:
+def _mixed(docs: DataFrame, key: str, text: str, source: str, block: int, order: str) -> DataFrame:
     numbered = materialise(docs.withColumn("m_row", F.monotonically_increasing_id()), "numbered")
     sized = numbered.select(F.col(f"`{key}`").alias("m_key"), F.col(f"`{source}`").alias("source"), word_count(F.col(f"`{text}`")).alias("size"), "m_row")
     taken = mix(materialise(sized, "sizes"), "m_key", block)[0]
     times = F.floor((2 * F.col("m_taken") + F.col("size")) / (2 * F.col("size"))).cast("int")
-    copies = taken.where("size > 0").select("m_row", times.alias("m_copies"))
+    copies = taken.where("size > 0").select("m_row", times.alias("m_copies"), "m_slots")
     chosen = copies.where("m_copies > 0")
     repeated = numbered.join(chosen, "m_row").withColumn("m_copy", F.explode(F.sequence(F.lit(1), F.col("m_copies"))))
-    return repeated.select(*[F.col(f"`{c}`") for c in docs.columns])
+    slot = F.get("m_slots", F.least(F.col("m_copy"), F.size("m_slots")) - 1)
+    laid = repeated.withColumn("m_slot", slot)
+    laid = laid.repartitionByRange("m_slot", "m_row") if order == "global" else laid
+    return laid.sortWithinPartitions("m_slot", "m_row", "m_copy").select(*[F.col(f"`{c}`") for c in docs.columns])

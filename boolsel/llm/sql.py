@@ -90,9 +90,28 @@ lv as (select *, row_number() over o place, ({mixing.SHARE}::double * (select su
 tg as (select *, least(cap::double, coalesce((select arg_min(lev, place) from lv where lev * w < cap) * w, cap::double)) target from lv),
 tk as (select *, floor(target + 0.5)::bigint take from tg),
 pos as (select s.doc_id, s.size, ssize, target, take, (sum(size) over (partition by k order by md5('mix:' || coalesce(s.doc_id::varchar, '')), s.doc_id, size
-  rows between unbounded preceding and current row))::bigint - size st from s join tk on s.source is not distinct from tk.source)
+  rows between unbounded preceding and current row))::bigint - size st from s join tk on s.source is not distinct from tk.source),
+lay as (select *, greatest(1, floor(ssize / {mixing.BLOCK}::double + 0.5))::bigint blocks from tk where ssize > 0),
+cutting as (select *, ssize // blocks short, ssize % blocks long, take // ssize full_passes, take % ssize rest from lay),
+counted as (select *, full_passes * blocks + case when rest > 0 then {_block_of("rest - 1")} + 1 else 0 end n_slots from cutting),
+spans as materialized (select *, sum(n_slots) over (order by k)::bigint hi, sum(n_slots) over ()::bigint total from counted),
+every as (select distinct total, greatest(1, length(bin(total - 1))) bits from spans),
+slots as (select slot, floor(list_sum(list_transform(range(bits), lambda j: ((slot >> j) & 1) << (bits - 1 - j))) / (1::bigint << bits)::double * total)::bigint x
+  from (select *, unnest(range(total)) slot from every)),
+ranked as materialized (select slot, k, n_slots, row_number() over (partition by k order by slot) - 1 r from slots join spans on x >= hi - n_slots and x < hi),
+lack as (select k, r, row_number() over (order by k, r) i from (select k, unnest(range(coalesce(got, 0), n_slots)) r from spans left join (select k, count(*) got from ranked group by k) using (k))),
+spare as (select slot, row_number() over (order by slot) i from ranked where r >= n_slots),
+drawn as materialized (select slot, k, r from ranked where r < n_slots union all select slot, k, r from spare join lack using (i)),
+doc as (select doc_id, pos.size, st, c.*, unnest(range({_block_of("st")}, {_block_of("st + size - 1")} + 1)) b from (select s.doc_id, s.size, tk.k, (sum(s.size) over (partition by k order by md5('mix:' || coalesce(s.doc_id::varchar, '')), s.doc_id, s.size
+  rows between unbounded preceding and current row))::bigint - s.size st from s join tk on s.source is not distinct from tk.source) pos join counted c using (k) where pos.size > 0),
+hits as (select doc_id, b, slot from doc join drawn on drawn.k = doc.k and r % blocks = b and (r // blocks < full_passes or greatest(st, b * short + least(b, long)) < least(rest, st + size))),
+firsts as (select doc_id, arg_min(slot, (b, slot)) first_slot from hits group by doc_id)
 select doc_id, size::bigint size, ssize source_size, target, case when ssize = 0 then 0 else (take // ssize) * size
-  + greatest(0, least(st + size, take % ssize) - st) end::bigint taken from pos"""
+  + greatest(0, least(st + size, take % ssize) - st) end::bigint taken, first_slot from pos left join firsts using (doc_id)"""
+
+
+def _block_of(at: str) -> str:
+    return f"case when {at} < long * (short + 1) then ({at}) // (short + 1) else long + ({at} - long * (short + 1)) // short end"
 
 
 def _links() -> str:
