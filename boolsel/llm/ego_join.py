@@ -6,7 +6,9 @@ their cells of width eps in that space. The sorted sequence is cut into blocks w
 box each; intervals of ``FANOUT`` blocks form the leaves' parents, and so on to the root. Starting
 from the root paired with itself, every level's pairs are replaced by pairs of their children,
 and a pair whose boxes are more than eps apart is dropped: nothing inside can be linked. The
-block pairs that are left are compared in full by matrix products in double precision.
+block pairs that are left are compared in full by matrix products in double precision. They are
+dealt out as square tiles of ``TILE`` by ``TILE`` blocks, so a block travels once to a tile and not
+once to a pair.
 
 Vectors of each length are joined among themselves: the length leads the grid order, a block holds
 one length only, and boxes have the length as a side on which different lengths are too far apart.
@@ -31,12 +33,13 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, functions as F, types as T
 
+from boolsel.llm.columns import only
 from boolsel.llm.components import connected_components
 from boolsel.plans.ranking import with_rank
 from boolsel.plans.scratch import materialise
 
 COSINE = 0.95
-BLOCK, FANOUT, DIRECTIONS, SAMPLE, FEW = 1024, 8, 8, 4096, 64
+BLOCK, FANOUT, TILE, DIRECTIONS, SAMPLE, FEW = 1024, 8, 6, 8, 4096, 64
 #: A step of length on its side of a box; unit vectors are no further apart than 2.
 APART = 4.0
 
@@ -166,7 +169,7 @@ def _near_pairs(boxes: DataFrame, leaves: int, directions: int, eps: float) -> D
 
 
 def _linked(cosine: float, width: str):
-    """Over block pairs: rows (a, b) of a spanning forest of the links, and (a, add) of links counted."""
+    """Over a tile's pairs and its blocks: rows (a, b) of a spanning forest of each pair's links, and (a, add) of links counted."""
 
     def forest(near: np.ndarray, rows: np.ndarray, cols: np.ndarray, same: bool) -> list[tuple[int, int]]:
         out: list[tuple[int, int]] = []
@@ -194,32 +197,31 @@ def _linked(cosine: float, width: str):
                     front += more.tolist()
         return out
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i in range(batch.num_rows):
-                x, y, ux, uy, cx, cy = (batch.column(c)[i].as_py() for c in range(6))
-                cx, cy = np.frombuffer(cx, "<i8"), np.frombuffer(cy, "<i8")
-                a, b = _unit([ux], width, len(cx)), _unit([uy], width, len(cy))
-                near = a @ b.T >= cosine
-                same = x == y
-                if same:
-                    np.fill_diagonal(near, False)
-                if not near.any():
-                    continue
-                ra, rb = x * BLOCK + np.arange(len(cx)), y * BLOCK + np.arange(len(cy))
-                got = forest(near, ra, rb, same)
-                adds = list(zip(ra.tolist(), (near @ cy).tolist(), strict=True))
-                if not same:
-                    adds += zip(rb.tolist(), (cx @ near).tolist(), strict=True)
-                adds = [(r, n) for r, n in adds if n]
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array([e[0] for e in got] + [r for r, _ in adds], pa.int64()),
-                        pa.array([e[1] for e in got] + [None] * len(adds), pa.int64()),
-                        pa.array([None] * len(got) + [n for _, n in adds], pa.int64()),
-                    ],
-                    ["a", "b", "add"],
-                )
+    def run(pairs: pa.Table, blocks: pa.Table) -> pa.Table:
+        held = {}
+        for block, rows, copies in zip(*[blocks.column(c).to_pylist() for c in ("block", "rows", "copies")], strict=True):
+            n = np.frombuffer(copies, "<i8")
+            held[block] = (_unit([rows], width, len(n)), n, np.zeros(len(n), np.int64))
+        ends: list[np.ndarray] = []
+        for x, y in sorted(zip(pairs.column("x").to_pylist(), pairs.column("y").to_pylist(), strict=True)):
+            (a, cx, sum_x), (b, cy, sum_y) = held[x], held[y]
+            near = a @ b.T >= cosine
+            same = x == y
+            if same:
+                np.fill_diagonal(near, False)
+            if not near.any():
+                continue
+            sum_x += near @ cy
+            if not same:
+                sum_y += cx @ near
+            ends.append(np.array(forest(near, x * BLOCK + np.arange(len(cx)), y * BLOCK + np.arange(len(cy)), same), np.int64).reshape(-1, 2))
+        links = np.concatenate([np.zeros((0, 2), np.int64), *ends])
+        counted = [(block * BLOCK + np.flatnonzero(n), n[n > 0]) for block, (_, _, n) in held.items()]
+        rows, adds = (np.concatenate([np.zeros(0, np.int64), *x]) for x in zip(*counted, strict=True))
+        columns = [
+            pa.array(np.concatenate([links[:, 0], rows])), pa.concat_arrays([pa.array(links[:, 1]), pa.nulls(len(rows), pa.int64())]), pa.concat_arrays([pa.nulls(len(links), pa.int64()), pa.array(adds)]),
+        ]
+        return pa.Table.from_arrays(columns, names=["a", "b", "add"])
 
     return run
 
@@ -227,6 +229,7 @@ def _linked(cosine: float, width: str):
 def linked_vectors(vectors: DataFrame, key: str = "vec_id", vector: str = "embedding", cosine: float = COSINE) -> DataFrame:
     """Per row: key, n_links (other rows within reach of a link) and component_id (least key reached)."""
     eps = sqrt(2 - 2 * cosine)
+    vectors = only(vectors, key, vector)
     packed = materialise(_packed(vectors, key, vector), "vectors")
     alone = F.lit(0).cast("bigint").alias("n_links")
     valid = packed.where("v_raw is not null")
@@ -241,9 +244,11 @@ def linked_vectors(vectors: DataFrame, key: str = "vec_id", vector: str = "embed
     corner = lambda f: F.array(*[f(F.col("spots")[i]) for i in range(1 + DIRECTIONS)])
     boxes = numbered.groupBy("block").agg(corner(F.min).alias("lo"), corner(F.max).alias("hi"))
     pairs = _near_pairs(materialise(boxes, "boxes"), side.select("block").count(), 1 + DIRECTIONS, eps)
-    work = pairs.join(side.alias("a"), F.col("x") == F.col("a.block")).join(side.alias("b"), F.col("y") == F.col("b.block"))
-    work = work.select("x", "y", F.col("a.rows").alias("ux"), F.col("b.rows").alias("uy"), F.col("a.copies").alias("cx"), F.col("b.copies").alias("cy"))
-    found = materialise(work.mapInArrow(_linked(cosine, width), "a bigint, b bigint, add bigint"), "links")
+    tile = [F.expr(f"x div {TILE}").alias("tx"), F.expr(f"y div {TILE}").alias("ty")]
+    dealt = pairs.select(*tile, "x", "y")
+    needed = dealt.select(F.col("tx").alias("nx"), F.col("ty").alias("ny"), F.explode(F.array("x", "y")).alias("block")).distinct().join(side, "block")
+    tiles = dealt.groupBy("tx", "ty").cogroup(needed.groupBy("nx", "ny"))
+    found = materialise(tiles.applyInArrow(_linked(cosine, width), "a bigint, b bigint, add bigint"), "links")
     roots = connected_components(found.where("b is not null").select("a", "b"), "a", "b")
     adds = found.where("b is null").groupBy(F.col("a").alias("seq")).agg(F.sum("add").alias("add"))
     entries = numbered.select("seq", "v_raw", "v_own", "v_copies")
