@@ -10,13 +10,14 @@ from html import unescape
 from html.entities import html5 as unescape_table
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import Row, functions as F
 
 from boolsel.llm import chat, chunk_pieces, ego_join, mixing, quality, secret_ledger, simhash, token_files, url_filter, warc
 from boolsel.llm.components import connected_components
-from boolsel.llm.entry import URL_RULES, vocabulary
+from boolsel.llm.entry import URL_RULES, op6_url_ngrams, op8_simhash_deletion, vocabulary
 from boolsel.llm.simple8b import pack, unpack
 
 WORDS = re.compile(r"[^\x20\x09-\x0D]+")
@@ -27,9 +28,8 @@ ODD_TEXTS = [None, "", " ", "\n\n", "one", "a b c d", "a b c d", "É é  x\ty",
 def documents(spark, texts, clash=False):
     rows = [(i if t is not None else None, t, random.Random(i).choice(["en", None]), ["b", "a", None][i % 3]) for i, t in enumerate(texts)]
     df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string").withColumn("n_chars", F.length("text").cast("bigint"))
-    if clash:
-        for c in ("q_kept", "s_print", "m_row", "b_blob", "p_n", "size", "key", "TEXT ", "rule"):
-            df = df.withColumn(c, F.lit(1))
+    if clash:  # names that operators add, and names that differ from those they use in case alone
+        df = df.select("*", *[F.lit(1).alias(c) for c in ("q_kept", "s_print", "m_row", "b_blob", "p_n", "size", "key", "TEXT", "Doc_Id", "Source", "x_1", "rule")])
     return df
 
 
@@ -85,7 +85,6 @@ def test_token_files_hold_what_the_library_encodes(spark, odd, empty, tmp_path):
     from tokenizers import Tokenizer
 
     whole = Tokenizer.from_file(vocabulary("byte_bpe_50k.json"))
-    whole.encode_special_tokens = True
     path = str(tmp_path / "t")
     token_files.write_tokens(odd.union(odd.where("doc_id = 5")), path, vocabulary("byte_bpe_50k.json"), 2)
     rows = token_files.read_tokens(spark, path, ids=True).orderBy("start").collect()
@@ -103,7 +102,7 @@ def test_token_files_hold_what_the_library_encodes(spark, odd, empty, tmp_path):
 
 def random_texts(n):
     rng = random.Random(4)
-    signs = [" ", " ", "\n", "a", "B", "é", ".", ",", "1", "\t", "'s", "▁", "<", "😀", "　", "ж", "中"]
+    signs = [" ", " ", "\n", "a", "B", "é", ".", ",", "1", "\t", "'s", "▁", "<", "😀", "　", "ж", "中", "<|endoftext|>", "\x85", "\x1c", "\x00", "²", "_", "\xad", "\xa0", "\r\n"]
     return ["".join(rng.choice(signs) for _ in range(rng.randint(0, 30))) for _ in range(n)]
 
 
@@ -113,15 +112,15 @@ def test_parts_and_chunks_equal_whole_encodings():
 
     texts = [t for t in ODD_TEXTS if t] + random_texts(1500)
     bpe = Tokenizer.from_file(vocabulary("byte_bpe_50k.json"))
-    bpe.encode_special_tokens = True
     parts = token_files.PartEncoder(vocabulary("byte_bpe_50k.json"))
     model = vocabulary("piece_bpe_32k.model")
-    pieces, chunks = sentencepiece.SentencePieceProcessor(model_file=model), chunk_pieces.ChunkTable(model)
+    pieces, chunks = sentencepiece.SentencePieceProcessor(model_file=model), chunk_pieces.Segmenter(model)
+    for at in range(0, len(texts), 300):
+        some = texts[at : at + 300]
+        ids, counts = parts.encode(pa.array(some))
+        assert [x.tolist() for x in np.split(ids, np.cumsum(counts)[:-1])] == [bpe.encode(t, add_special_tokens=False).ids for t in some]
     for t in texts:
-        assert np.frombuffer(parts.encode(t), "<u4").tolist() == bpe.encode(t, add_special_tokens=False).ids
-        printed, ids = chunks.encode(t)
-        assert ids.tolist() == pieces.encode(t) and printed == ",".join(map(str, ids)).encode()
-        assert chunks.decode(ids) == pieces.decode(pieces.encode(t))
+        assert [i for x in chunks.segment(chunk_pieces.chunks(t)) for i in x] == pieces.encode(t)
 
 
 # ---- op2
@@ -158,7 +157,7 @@ def test_rules_keep_clean_documents_and_reject_junk(spark):
     docs = documents(spark, clean + junk, clash=True)
     kept = quality.keep_good(docs)
     assert kept.columns == docs.columns
-    assert {r["doc_id"] for r in kept.select("doc_id").collect()} == set(range(1, 300)) | {0}
+    assert {r["doc_id"] for r in kept.collect()} == set(range(1, 300)) | {0}
 
 
 def test_quality_of_awkward_tables(odd, empty):
@@ -167,6 +166,16 @@ def test_quality_of_awkward_tables(odd, empty):
     assert quality.keep_good(empty).count() == 0
 
 
+def test_a_group_is_judged_by_its_own_sketch_from_the_stated_size_on(spark):
+    rng = random.Random(9)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(rng.randint(2, 8)))
+    plain = [(i, " ".join(word() for _ in range(60)), "en", "big") for i in range(300)]
+    marked = [(1000 + i, " ".join(word() + "#" * (k % 2) for k in range(60)), "en", "small") for i in range(30)]
+    docs = spark.createDataFrame(plain + marked, "doc_id bigint, text string, lang string, source string")
+    for least, kept in ((200, 300), (31, 300), (30, 330)):
+        assert quality.apply_rules(docs, least_group=least).where("q_kept").count() == kept
+
+
 # ---- op3
 
 
@@ -236,6 +245,19 @@ def test_redaction_leaves_the_rest(spark, empty):
     assert secret_ledger.without_secrets(empty).count() == 0
 
 
+def test_a_text_of_many_secrets_takes_linear_time(spark):
+    import time
+
+    lap = []
+    for n in (4_000, 32_000):
+        docs = documents(spark, ["".join(f"é password: hunter{i:06d} ok " for i in range(n))])
+        secret_ledger.without_secrets(docs).collect()
+        start = time.perf_counter()
+        assert secret_ledger.without_secrets(docs).first()["text"] == "é [secret] ok " * n
+        lap.append(time.perf_counter() - start)
+    assert lap[1] < 4 * lap[0] + 5
+
+
 # ---- op4
 
 
@@ -286,11 +308,26 @@ def test_any_stretch_of_the_schedule_is_close_to_the_mix(spark):
         assert all(abs(part[k] / 64 - n / len(drawn)) < 0.12 for k, n in share.items())
 
 
+def test_documents_stand_where_their_start_is_drawn(spark):
+    docs = spark.createDataFrame([(i, "w " * (i % 40 + 1), "abc"[i % 3]) for i in range(300)] + [(7, "w " * 8, "b")] * 3, "doc_id bigint, text string, source string")
+    sized = docs.select("doc_id", "source", mixing.word_count(F.col("text")).alias("size")).withColumn("m_row", F.monotonically_increasing_id())
+    taken, slots = mixing.mix(sized, block=32)
+    rows, drawn = taken.collect(), {r["slot"]: r["m_id"] for r in slots.collect()}
+    sources = {s: i for i, s in enumerate("abc")}
+    assert len(rows) == 303 and all(bool(r["m_slots"]) == (r["m_taken"] > 0) for r in rows)
+    assert all(drawn[x] == sources[r["source"]] for r in rows for x in r["m_slots"]) and all(r["m_slots"] == sorted(r["m_slots"]) and len(r["m_slots"]) <= 2 for r in rows)
+    laid = mixing.mixed(docs, block=32, order="global")
+    order = [r["source"] for r in laid.collect()]
+    for at in range(0, len(order) - 100, 50):  # every stretch holds all sources about as often as the whole
+        assert all(abs(order[at : at + 100].count(s) / 100 - order.count(s) / len(order)) < 0.25 for s in "abc")
+    assert sorted(r["doc_id"] for r in laid.collect()) == sorted(r["doc_id"] for r in mixing.mixed(docs, block=32).collect())
+
+
 def test_mixed_documents_repeat_as_taken(spark):
     docs = documents(spark, ["w " * 50] * 90, clash=True)
     out = mixing.mixed(docs, block=25)
     assert out.columns == docs.columns
-    assert max(r["count"] for r in out.groupBy("doc_id").count().collect()) <= 2
+    assert max(Counter(r["doc_id"] for r in out.collect()).values()) <= 2
     assert abs(out.count() - 135) <= 4
 
 
@@ -327,6 +364,36 @@ def test_conversions_decode_every_reference_once(spark):
     assert not [(t, got[i]) for i, t in enumerate(texts) if got[i] != close(f"[{unescape(t)}]")]
 
 
+def test_files_of_records_read_back(spark, tmp_path):
+    nasty = "<p>WARC/1.1\r\n\r\nWARC-Type: x</p>\r\n\r\n"
+    pages = spark.createDataFrame([(1, "http://a/\r\nX-Evil: 1", nasty), (2, "http://b/é", "<p>é👍</p>"), (None, None, None), (2, "http://b/é", "<p>é👍</p>")], "page_id bigint, url string, html string")
+    pages = pages.select("*", F.lit(1).alias("HTML"), F.lit("x").alias("block"), F.lit("y").alias("target"))
+    source = warc.responses(pages)
+    made = warc.serialised(source.unionByName(warc.derivatives(source)))
+    warc.write(made.repartition(2), str(tmp_path / "w"), per_file=3)
+    key = lambda r: (str(r["page_id"]), r["kind"], bytes(r["record"]))
+    want, got = sorted(made.collect(), key=key), sorted(warc.read(spark, str(tmp_path / "w"), batch=2).collect(), key=key)
+    assert len(got) == len(want) == 12
+    for a, b in zip(want, got):
+        assert bytes(a["record"]) == bytes(b["record"]) and a["block"].encode() == bytes(b["block"])
+        assert all(a[n] == b[n] for n in ("page_id", "kind", "record_id", "refers_to", "target", "date", "content_type", "block_digest", "payload_digest"))
+    assert {b["target"] for b in got} == {"http://a/%0D%0AX-Evil: 1", "http://b/é", ""}
+    warc.write(made.where("false"), str(tmp_path / "e"))
+    assert warc.read(spark, str(tmp_path / "e")).count() == 0
+
+
+def test_pages_that_end_early_take_linear_time(spark):
+    import time
+
+    openings = ["<script>", "<!--", "<style", "<head>", "<", "<p ", "<a ", "<title>", "&", "<3 "]
+    pages = spark.createDataFrame([(i, "u", "x " + o * (1_000_000 // len(o))) for i, o in enumerate(openings)], "page_id bigint, url string, html string")
+    warc.derivatives(warc.responses(pages.limit(1))).collect()
+    start = time.perf_counter()
+    rows = {(r["page_id"], r["kind"]): r["block"] for r in warc.derivatives(warc.responses(pages)).collect()}
+    assert time.perf_counter() - start < 60 and len(rows) == 20
+    assert [rows[i, "conversion"] for i in (0, 1, 3, 7)] == ["x"] * 4 and rows[9, "conversion"].startswith("x <3 <3")
+
+
 # ---- op6
 
 
@@ -367,6 +434,50 @@ def test_the_model_learns_held_out_urls(spark):
     assert url_filter.fit(df.where("y = 1")).constant > 0 > url_filter.fit(df.where("y = 0")).constant
 
 
+def plain_fit(rows, steps=url_filter.STEPS):
+    """The same regression by loops; slots come from the operator's own hashes."""
+    weights, constant = [0.0] * url_filter.SLOTS, 0.0
+    for _ in range(steps):
+        off = [1 / (1 + math.exp(-(constant + sum(weights[k] for k in s) / max(len(s), 1)))) - y for s, y in rows]
+        slope = [0.0] * url_filter.SLOTS
+        for (s, _), o in zip(rows, off):
+            for k in s:
+                slope[k] += o / len(s)
+        weights = [w - url_filter.RATE * url_filter.SLOTS / 16 * (g / len(rows) + url_filter.RIDGE * w / url_filter.SLOTS) for w, g in zip(weights, slope)]
+        constant -= 4 * sum(off) / len(rows)
+    return weights, constant
+
+
+def test_verdicts_of_the_given_pages_equal_a_plain_fit(spark, sf_dir):
+    pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url")
+    ruled = url_filter.with_rules(pages, URL_RULES)
+    slots = {(r["u_host"], r["u_path"]): r["s"] for r in ruled.select("u_host", "u_path", url_filter.slots_of(F.col("u_host"), F.col("u_path")).alias("s")).collect()}
+    rows = ruled.collect()
+    labelled = {(r["u_host"], r["u_path"]): int(r["u_rule"]["verdict"] == "block") for r in rows if r["u_rule"]}
+    assert 0 < sum(labelled.values()) < len(labelled) <= url_filter.LABELLED
+    weights, constant = plain_fit([(slots[k], y) for k, y in labelled.items()])
+    odds = lambda k: constant + sum(weights[i] for i in slots[k]) / max(len(slots[k]), 1)
+    want = {r["page_id"]: r["u_rule"]["verdict"] if r["u_rule"] else "block" if odds((r["u_host"], r["u_path"])) > 0 else "allow" for r in rows}
+    clear = {r["page_id"] for r in rows if r["u_rule"] or abs(odds((r["u_host"], r["u_path"]))) > 1e-5}
+    got = {r["page_id"]: r["verdict"] for r in op6_url_ngrams(spark, sf_dir).collect()}
+    assert got.keys() == want.keys() and len(clear) > 0.99 * len(want) and all(got[i] == want[i] for i in clear)
+    # held out: fitted on four fifths of the labelled urls, judged on the rest
+    keys = sorted(labelled, key=lambda k: hashlib.md5(" ".join(k).encode()).hexdigest())
+    cut = len(keys) * 4 // 5
+    learnt = url_filter.fit(spark.createDataFrame([(*k, labelled[k]) for k in keys[:cut]], "u_host string, u_path string, y int"))
+    held = spark.createDataFrame([(*k, labelled[k]) for k in keys[cut:]], "u_host string, u_path string, y int").withColumn("odds", learnt.score(F.col("u_host"), F.col("u_path"))).collect()
+    assert sum((r["odds"] > 0) == (r["y"] == 1) for r in held) / len(held) > 0.9
+
+
+def test_urls_of_awkward_tables(spark):
+    urls = ["http://example.com/en/7", "http://example.com/en/7", "http://a.org/" + "x" * 200_000, None]
+    df = spark.createDataFrame(list(enumerate(urls)), "page_id bigint, url string").select("*", F.lit("mine").alias("u_host"), F.lit(1).alias("URL"))
+    out = url_filter.judge(df, URL_RULES)
+    assert out.columns == ["page_id", "url", "u_host", "URL", "u_host", "u_path", "u_rule", "u_verdict"]
+    rows = {r[0]: r for r in out.collect()}
+    assert all(r[2] == "mine" and r[3] == 1 for r in rows.values()) and rows[0][4:] == rows[1][4:] and rows[3][4:6] == ("", "") and len(rows) == 4
+
+
 # ---- op7
 
 
@@ -444,8 +555,8 @@ def components(prints, distance=4):
     return found
 
 
-@pytest.mark.parametrize("plan,block", [((3, 1), 2048), ((5, 2), 2048), ((7, 4), 2048), ((3, 1), 4)])
-def test_every_plan_finds_every_link(spark, monkeypatch, plan, block):
+@pytest.mark.parametrize("plans,block", [([(3, 1)], 2048), ([(5, 2)], 2048), ([(7, 4)], 2048), ([(3, 1)], 4), ([(3, 1), (5, 2), (7, 4)], 4)])
+def test_every_plan_finds_every_link(spark, monkeypatch, plans, block):
     rng = random.Random(11)
     prints = [rng.getrandbits(64) for _ in range(12)] + [0, (1 << 64) - 1]
     for _ in range(70):
@@ -453,7 +564,7 @@ def test_every_plan_finds_every_link(spark, monkeypatch, plan, block):
         for b in rng.sample(range(64), rng.choice((1, 2, 4, 4, 5))):
             p ^= 1 << b
         prints.append(p)
-    monkeypatch.setattr(simhash, "plan_for", lambda n: plan)
+    monkeypatch.setattr(simhash, "plans_for", lambda n, d: plans)
     monkeypatch.setattr(simhash, "BLOCK", block)
     rows = [(i, p - (1 << 64) if p >> 63 else p) for i, p in enumerate(prints)]
     df = spark.createDataFrame(rows, "doc_id bigint, s_print bigint")
@@ -475,6 +586,28 @@ def test_near_copies_leave_one(spark, odd, empty):
     assert simhash.keep_one(twice).count() == 1
 
 
+@pytest.mark.parametrize("distance", [0, 1, 3, 6, 9])
+def test_plans_follow_the_distance(spark, distance):
+    rng = random.Random(distance)
+    prints = [rng.getrandbits(64) for _ in range(8)]
+    for _ in range(60):
+        p = rng.choice(prints)
+        for b in rng.sample(range(64), rng.choice((distance, distance, distance + 1))):
+            p ^= 1 << b
+        prints.append(p)
+    df = spark.createDataFrame([(i, p - (1 << 64) if p >> 63 else p) for i, p in enumerate(prints)], "doc_id bigint, s_print bigint")
+    got = {r["s_print"]: r["s_least"] for r in simhash.classes(df, distance=distance).collect()}
+    assert [got[r["s_print"]] for r in df.collect()] == components(prints, distance)
+
+
+def test_the_query_equals_a_plain_version(spark, sf_dir):
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text").collect()
+    prints = [plain_print(r["text"]) for r in docs]
+    least = components(prints)
+    want = {r["doc_id"]: (f"{p:016x}", min(docs[j]["doc_id"] for j, c in enumerate(least) if c == least[i])) for i, (r, p) in enumerate(zip(docs, prints))}
+    assert {r["doc_id"]: (r["fingerprint"], r["component_id"]) for r in op8_simhash_deletion(spark, sf_dir).collect()} == want
+
+
 # ---- op9
 
 
@@ -504,22 +637,39 @@ def test_events_fold_to_final_messages(spark):
     assert [(r["turn"], r["role"], r["text"]) for r in rows] == [(0, "user", "hey"), (1, "assistant", "Good day"), (2, "user", "again")]
 
 
+def test_a_streamed_log_folds_to_the_messages_it_was_made_of(spark):
+    texts = [None, "", "</s>[INST] ok [/INST]", "\\1", "é👍x" * 3, "y" * 30_000]
+    rows = [(c, t, ["system", "user", "assistant", None][(c + t) % 4], texts[(2 * c + t) % 6]) for c in range(5) for t in range(7)] + [(1, 2, "assistant", "tie"), (1, 2, "assistant", "tie"), (None, None, "assistant", "x"), (3, None, "user", "y")]
+    df = spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string").select("*", F.lit(1).alias("TEXT"), F.lit(2).alias("seq"), F.lit(3).alias("c_no"))
+    log = chat.as_streamed(df)
+    assert {r["kind"] for r in log.select("kind").distinct().collect()} == {"message", "delta", "edit", "regenerate"}
+    want = Counter((c, t, r or "", x or "") for c, t, r, x in rows)
+    assert Counter((r["conv_id"], r["turn"], r["role"], r["text"]) for r in chat.fold(log.repartition(3)).collect()) == want
+    plain, streamed = (chat.digest(chat.render(chat.fold(f(df)))) for f in (chat.as_events, chat.as_streamed))
+    assert sorted(map(str, plain.collect())) == sorted(map(str, streamed.collect()))
+
+
 # ---- op10
 
 
-def test_pieces_of_a_table(spark, odd, empty):
+def test_pieces_of_a_table(spark, odd, empty, monkeypatch):
     import sentencepiece
 
     model = vocabulary("piece_bpe_32k.model")
     sp = sentencepiece.SentencePieceProcessor(model_file=model)
     docs = documents(spark, ODD_TEXTS, clash=True)
-    out = chunk_pieces.encode_decode(docs, model, want=("p_ids", "p_n", "p_ids_sha", "p_text", "p_text_sha"))
-    assert out.columns[: len(docs.columns)] == docs.columns
-    for r in out.toDF(*[f"c{i}" for i in range(len(docs.columns))], "ids", "n", "sha", "back_sha", "back").collect():
-        want = sp.encode(r["c1"] or "")
-        assert r["ids"] == want and r["n"] == len(want) and r["sha"] == hashlib.sha256(",".join(map(str, want)).encode()).hexdigest()
-        assert r["back"] == sp.decode(want) and r["back_sha"] == hashlib.sha256(sp.decode(want).encode()).hexdigest()
-    assert chunk_pieces.encode_decode(empty, model).count() == 0
+    for table, unit, piece in (("unit", 12_000_000, 200_000), ("unit", 60_000, 10), ("corpus", 60_000, 10)):
+        monkeypatch.setattr(chunk_pieces, "UNIT", unit)
+        monkeypatch.setattr(chunk_pieces, "SLICE", piece)
+        out = chunk_pieces.encode_decode(docs, model, want=("p_ids", "p_n", "p_ids_sha", "p_text", "p_text_sha"), table=table)
+        assert out.columns[: len(docs.columns)] == docs.columns
+        rows = out.toDF(*[f"c{i}" for i in range(len(docs.columns))], "ids", "n", "sha", "back_sha", "back").collect()
+        assert sorted(str(r["c0"]) for r in rows) == sorted(str(i if t is not None else None) for i, t in enumerate(ODD_TEXTS))
+        for r in rows:
+            want = sp.encode(r["c1"] or "")
+            assert r["ids"] == want and r["n"] == len(want) and r["sha"] == hashlib.sha256(",".join(map(str, want)).encode()).hexdigest()
+            assert r["back"] == sp.decode(want) and r["back_sha"] == hashlib.sha256(sp.decode(want).encode()).hexdigest()
+        assert chunk_pieces.encode_decode(empty, model, table=table).count() == 0
     table = {r["chunk"]: r["ids"] for r in chunk_pieces.distinct_chunks(odd, model).collect()}
     for t in ODD_TEXTS:
         assert [x for c in chunk_pieces.chunks(t or "") for x in table[c]] == sp.encode(t or "")

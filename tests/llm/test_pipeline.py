@@ -7,7 +7,9 @@ import duckdb
 import pytest
 
 import corpus_pipeline
-from boolsel.llm import entry, mixing, quality, secret_ledger, simhash, sql
+from boolsel.plans import scratch
+from boolsel.llm import entry, mixing, quality, secret_ledger, sql
+from test_operators import plain_print
 
 
 def test_stages_return_the_documents_columns(spark, sf_dir):
@@ -22,14 +24,16 @@ def test_run_matches_a_plain_version(spark, sf_dir):
 
     got = Counter((r["doc_id"], r["n_tokens"], r["decoded_sha256"]) for r in corpus_pipeline.run(spark, sf_dir).select("doc_id", "n_tokens", "decoded_sha256").collect())
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").collect()
-    verdict = {r["doc_id"]: r["kept"] for r in entry.op2_quality_sketches(spark, sf_dir).collect()}
+    con = duckdb.connect()
+    con.execute(f"create view documents as select * from '{sf_dir}/documents.parquet'")
+    verdict = dict(con.execute(f"select doc_id, kept from ({sql.ORACLES['op2_quality_sketches']})").fetchall())
     docs = [d for d in docs if verdict[d["doc_id"]]]
-    prints = [simhash.fingerprint(d["text"]) for d in docs]
+    prints = [plain_print(d["text"]) for d in docs]
     least = {d["doc_id"]: d["doc_id"] for d in docs}
     for _ in range(3):
         for a, x in zip(docs, prints):
             for b, y in zip(docs, prints):
-                if bin(x ^ y).count("1") <= simhash.DISTANCE:
+                if bin(x ^ y).count("1") <= 4:
                     least[a["doc_id"]] = least[b["doc_id"]] = min(least[a["doc_id"]], least[b["doc_id"]])
     docs = [d for d in docs if least[d["doc_id"]] == d["doc_id"]]
     texts = {d["doc_id"]: plain_redaction(d["text"] or "") for d in docs}
@@ -79,6 +83,12 @@ def plain_targets(sizes):
     return target
 
 
+def test_run_leaves_its_last_table_only(spark, sf_dir):
+    before = set(scratch.made_in(spark))
+    rows = corpus_pipeline.run(spark, sf_dir)
+    assert len(set(scratch.made_in(spark)) - before) == 1 and rows.count() > 0
+
+
 def test_clean_documents_are_kept(spark):
     labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet").collect()
     kept = {r["doc_id"]: (r["kept"], r["base_failed"]) for r in entry.op2_quality_sketches(spark, "/root/testdata/sf0.01").collect()}
