@@ -21,6 +21,8 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
+from boolsel.llm.columns import only
+
 # What is escaped, with its code after a backslash.
 CODES = (("\\", "0"), ("<s>", "1"), ("</s>", "2"), ("[INST]", "3"), ("[/INST]", "4"))
 OPEN, CLOSE, BEGIN, END = "<s>", "</s>", "[INST]", "[/INST]"
@@ -40,13 +42,38 @@ def unescape(text: Column) -> Column:
 
 
 def as_events(rows: DataFrame) -> DataFrame:
-    """A table of finished messages (conv_id, turn, role, text) as an event log."""
-    return rows.select("conv_id", F.col("turn").alias("seq"), F.lit("message").alias("kind"), "turn", "role", "text")
+    """A table of finished messages (conv_id, turn, role, text) as an event log of one event to a message."""
+    return only(rows, "conv_id", "turn", "role", "text").select("conv_id", F.col("turn").alias("seq"), F.lit("message").alias("kind"), "turn", "role", "text")
+
+
+def as_streamed(rows: DataFrame) -> DataFrame:
+    """The log that a chat server would keep of the same messages, of which ``fold`` makes them again.
+
+    An assistant's message begins as a draft that a following message answers; it is regenerated, which
+    withdraws both, and its text then comes in two deltas. Any other message is a draft that an edit sets
+    right. A message's events follow each other, messages go by turn, role and text.
+    """
+    rows = only(rows, "conv_id", "turn", "role", "text")
+    order = ["turn", F.coalesce("role", F.lit("")), F.coalesce("text", F.lit(""))]
+    text = F.coalesce("text", F.lit(""))
+    half = F.floor(F.length(text) / 2).cast("int")
+    event = lambda kind, said, turn=F.col("turn"), role=F.col("role"): F.struct(F.lit(kind).alias("kind"), turn.alias("turn"), role.alias("role"), said.alias("text"))
+    nobody = F.lit(None).cast("string")
+    edited = F.array(event("message", F.concat(text, F.lit(" ..."))), event("edit", text, role=nobody))
+    answered = F.array(
+        event("message", F.lit("Let me think")), event("delta", F.lit(" ..."), role=nobody), event("message", F.lit("Go on"), F.col("turn") + 1, F.lit("user")), event("regenerate", nobody, role=nobody),
+        event("delta", F.substring(text, F.lit(1), half), role=nobody), event("delta", F.substring(text, half + 1, F.length(text)), role=nobody),
+    )
+    log = F.when((F.col("role") == LEARNED) & F.col("turn").isNotNull(), answered).otherwise(edited)
+    placed = rows.select("conv_id", F.row_number().over(Window.partitionBy("conv_id").orderBy(*order)).alias("c_row"), log.alias("log"))
+    made = placed.select("conv_id", "c_row", F.posexplode("log").alias("c_step", "e"))
+    return made.select("conv_id", (F.col("c_row") * 8 + F.col("c_step")).cast("bigint").alias("seq"), "e.kind", "e.turn", "e.role", "e.text")
 
 
 def fold(events: DataFrame) -> DataFrame:
     """The final messages: conv_id, turn, c_no (which message of the turn), role, text."""
     order = ["seq", "turn", "kind", "role", "text"]
+    events = only(events, "conv_id", "seq", "kind", "turn", "role", "text")
     e = events.select("conv_id", "seq", "kind", "turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
     later = Window.partitionBy("conv_id").orderBy(F.col("seq").desc()).rangeBetween(Window.unboundedPreceding, -1)
     withdrawn = F.min(F.when(F.col("kind") == "regenerate", F.col("turn"))).over(later)

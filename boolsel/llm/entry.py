@@ -97,7 +97,7 @@ def op9_chat_events(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.when(F.col("id") == 0, "user").otherwise("assistant").alias("role"),
         F.lit(probe).alias("text"),
     )
-    formatted = chat.render(chat.fold(chat.as_events(rows.unionByName(extra))))
+    formatted = chat.render(chat.fold(chat.as_streamed(rows.unionByName(extra))))
     return chat.digest(materialise(formatted, "chat"))
 
 
