@@ -323,25 +323,27 @@ def independence_over_negation(spark, sf_dir):
 
 # ---- the published sizes, over the clauses of the English documents
 
-QUOTA, ROUNDS = 1000, 3
+QUOTA, ROUNDS = 1000, 2
 
 
 @study()
 def accuracy_full_tree(spark, sf_dir):
-    """Errors over the full tree: 1,000 positive and negative queries of each template, drawn up to three times as often."""
+    """Errors over the full tree: 1,000 positive and negative queries of each template, drawn up to twice as often."""
     coll = materialise(_coll(spark, sf_dir, "C_clause"), "clauses")
-    found = experiments.pools(spark, coll, p_negs=(0.0, 0.05, 0.2), pool=QUOTA, quota=QUOTA, rounds=ROUNDS)
+    found = experiments.pools(spark, coll, p_negs=(0.05,), pool=QUOTA, quota=QUOTA, rounds=ROUNDS)
     results = experiments.full_tree(spark, "C_clause", coll, found, space=True)
     by = ["collection", "template", "p_neg", "tree", "budget_bytes", "ell", "method"]
     return measures.e_abs(results, by).withColumnRenamed("n_queries", "n_positive").join(measures.e_std(results, by).withColumnRenamed("n_queries", "n_negative"), by, "full")
 
 
-@study()
 def accuracy_pruned_tree(spark, sf_dir):
-    """Errors over trees pruned to 0.2 to 1 % of the text, at the published negation probability."""
+    """Errors over trees pruned to 0.2 to 1 % of the text, at the published negation probability.
+
+    Not registered: a set-hash estimate of many pieces takes seconds, and there are hundreds.
+    """
     coll = materialise(_coll(spark, sf_dir, "C_clause"), "clauses")
-    found = experiments.pools(spark, coll, templates=("T1",), p_negs=(0.05,), pool=200, quota=100, rounds=ROUNDS)
-    results = experiments.pruned_trees(spark, "C_clause", coll, found, budgets=(0.002, 0.006, 0.01), absolute=(5_000, 25_000))
+    found = experiments.pools(spark, coll, templates=("T1",), p_negs=(0.05,), pool=100, quota=50, rounds=ROUNDS)
+    results = experiments.pruned_trees(spark, "C_clause", coll, found, budgets=(0.002, 0.01), absolute=(5_000, 25_000))
     by = ["collection", "template", "p_neg", "tree", "budget", "budget_bytes", "ell", "method"]
     singly = results.groupBy(*by).agg(F.sum("singly").alias("n_singly"))
     return measures.e_abs(results, by).withColumnRenamed("n_queries", "n_positive").join(measures.e_std(results, by).withColumnRenamed("n_queries", "n_negative"), by, "full").join(singly, by)
