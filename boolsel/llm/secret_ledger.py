@@ -26,7 +26,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
 
-from boolsel.llm.columns import shielded
+from boolsel.llm.columns import extended, only, shielded
 from boolsel.plans.scratch import fresh_path
 
 
@@ -83,13 +83,14 @@ def blob_of(text: Column) -> Column:
 def _shape(i: int, r: Secret) -> Callable[[Column, Column], Column]:
     def shape(gap: Column, m: Column) -> Column:
         tested = F.regexp_extract(m, r.pattern, r.group) if r.group else m
-        return F.struct(F.lit(i).alias("rule"), F.length(gap).alias("gap"), F.length(m).alias("size"), (F.length(tested) >= r.least).alias("passes"))
+        sizes = [F.length(gap).alias("gap"), F.length(m).alias("size"), F.octet_length(gap).alias("gap_bytes"), F.octet_length(m).alias("size_bytes")]
+        return F.struct(F.lit(i).alias("rule"), *sizes, (F.length(tested) >= r.least).alias("passes"))
 
     return shape
 
 
 def _hits(text: Column, rules: tuple[Secret, ...]) -> Column:
-    """Per match, in the order of the rules and then of the text: rule, gap before it, length, whether it passes."""
+    """Per match, in the order of the rules and then of the text: rule, gap before it and length in code points and in bytes, whether it passes."""
     found = []
     for i, r in enumerate(rules):
         some = F.zip_with(F.split(text, r.pattern, -1), F.regexp_extract_all(text, F.lit(r.pattern), F.lit(0)), _shape(i, r))
@@ -102,11 +103,11 @@ def _hits(text: Column, rules: tuple[Secret, ...]) -> Column:
 
 
 def scan(blobs: DataFrame, rules: tuple[Secret, ...] = RULES) -> DataFrame:
-    """Rows (blob, spans) for distinct blobs with a ``text``: spans ordered by start, then rule."""
+    """Rows (blob, spans) for distinct blobs with a ``text``: spans ordered by start, then rule, with the bytes from which and to which they go."""
     hits = blobs.select("blob", F.posexplode_outer(_hits(F.col("text"), rules)).alias("at", "h")).select("blob", "at", "h.*")
     upto = Window.partitionBy("blob", "rule").orderBy("at").rowsBetween(Window.unboundedPreceding, 0)
-    placed = hits.withColumn("end", F.sum(F.col("gap") + F.col("size")).over(upto))
-    span = F.when(F.col("passes"), F.struct((F.col("end") - F.col("size")).alias("start"), "rule", "end"))
+    placed = hits.withColumn("end", F.sum(F.col("gap") + F.col("size")).over(upto)).withColumn("till", F.sum(F.col("gap_bytes") + F.col("size_bytes")).over(upto))
+    span = F.when(F.col("passes"), F.struct((F.col("end") - F.col("size")).alias("start"), "rule", "end", (F.col("till") - F.col("size_bytes")).alias("from"), "till"))
     return placed.groupBy("blob").agg(F.sort_array(F.collect_list(span)).alias("spans"))
 
 
@@ -128,28 +129,32 @@ class BlobLedger:
 
     def rows(self) -> DataFrame:
         """The rows of the current rule version."""
-        schema = "blob binary, spans array<struct<start bigint, rule int, end bigint>>"
+        schema = "blob binary, spans array<struct<start bigint, rule int, end bigint, `from` bigint, till bigint>>"
         if not self._exists():
             return self.spark.createDataFrame([], schema)
         return self.spark.read.schema(schema).parquet(self._folder())
 
     def update(self, versions: DataFrame, text: str = "text") -> None:
         """Scan one copy of each blob that the ledger lacks under this rule version."""
-        content = F.coalesce(F.col(f"`{text}`"), F.lit(""))
-        blobs = versions.select(content.alias("text")).select(blob_of(F.col("text")).alias("blob"), "text")
+        blobs = only(versions, text).toDF("text").select(F.coalesce("text", F.lit("")).alias("text")).select(blob_of(F.col("text")).alias("blob"), "text")
         if self._exists():
             blobs = blobs.join(self.rows().select("blob"), "blob", "left_anti")
         once = blobs.groupBy("blob").agg(F.first("text").alias("text"))
         scan(once, self.rules).write.mode("append").parquet(self._folder())
 
     def findings(self, paths: DataFrame, text: str = "text") -> DataFrame:
-        """``paths`` with b_blob and b_spans, the spans of its blob.
+        """``paths`` with, after its columns, b_blob and b_spans, the spans of its blob.
 
         A blob that many paths share is a hot key of the join; it has one row on the ledger's side, and
         Spark splits the paths' side of such a partition.
         """
         found = self.rows().select(F.col("blob").alias("b_blob"), F.col("spans").alias("b_spans"))
-        return paths.withColumn("b_blob", blob_of(F.col(f"`{text}`"))).join(found, "b_blob", "left")
+
+        def joined(rows: DataFrame) -> DataFrame:
+            own = rows.withColumn("b_own", blob_of(F.col(f"`{text}`")))
+            return own.join(found, F.col("b_own") == F.col("b_blob"), "left").select(*[F.col(f"`{c}`") for c in rows.columns], F.col("b_own").alias("b_blob"), "b_spans")
+
+        return extended(paths, [text], joined)
 
 
 def printed(spans: Column, rules: tuple[Secret, ...] = RULES, first: int | None = None) -> Column:
@@ -161,17 +166,26 @@ def printed(spans: Column, rules: tuple[Secret, ...] = RULES, first: int | None
     )
 
 
-def redact(text: Column, spans: Column, mark: str = "[secret]") -> Column:
-    """The text with each span, or run of spans that overlap, replaced by ``mark``."""
-    start = F.struct(F.lit("").alias("out"), F.lit(0).cast("bigint").alias("at"))
+def gaps(found: DataFrame) -> DataFrame:
+    """From ledger rows with spans: b_blob, b_gaps (from, till), the stretches of bytes before each span that none before
+    it overlaps, and b_on, where the rest begins. A running maximum per blob, linear in its spans but for their order."""
+    spans = found.select("blob", F.explode("spans").alias("s")).select("blob", "s.from", "s.till", "s.rule")
+    before = Window.partitionBy("blob").orderBy("from", "rule").rowsBetween(Window.unboundedPreceding, -1)
+    placed = spans.withColumn("reached", F.coalesce(F.max("till").over(before), F.lit(0)))
+    gap = F.when(F.col("from") >= F.col("reached"), F.struct(F.col("reached").alias("from"), F.col("from").alias("till")))
+    return placed.groupBy(F.col("blob").alias("b_blob")).agg(F.sort_array(F.collect_list(gap)).alias("b_gaps"), F.max("till").alias("b_on"))
+
 
-    def step(done: Column, s: Column) -> Column:
-        gap = F.substring(text, (done["at"] + 1).cast("int"), (s["start"] - done["at"]).cast("int"))
-        fresh = F.concat(done["out"], gap, F.lit(mark))
-        return F.struct(F.when(s["start"] >= done["at"], fresh).otherwise(done["out"]).alias("out"), F.greatest(done["at"], s["end"]).alias("at"))
+def redact(text: Column, cut: Column, on: Column, mark: str = "[secret]") -> Column:
+    """The text with what lies between the stretches ``cut`` and the rest from byte ``on`` replaced by ``mark``.
 
-    finish = lambda done: F.concat(done["out"], F.substring(text, (done["at"] + 1).cast("int"), F.length(text)))
-    return F.aggregate(spans, start, step, finish)
+    Bytes are cut by place, so the work is linear in the text however many spans it has.
+    """
+    # The bytes and stretches are an array's only element: a lambda's variable is computed once, a column inside it for every stretch.
+    held = F.array(F.struct(text.cast("binary").alias("bytes"), cut.alias("cut"), on.alias("on")))
+    part = lambda x, a, b: F.substring(x["bytes"], (a + 1).cast("int"), (b - a).cast("int")).cast("string")
+    pieces = lambda x: F.concat(F.transform(x["cut"], lambda c: part(x, c["from"], c["till"])), F.array(part(x, x["on"], F.octet_length(x["bytes"]))))
+    return F.transform(held, lambda x: F.array_join(pieces(x), mark))[0]
 
 
 def without_secrets(docs: DataFrame, text: str = "text", length: str | None = "n_chars") -> DataFrame:
@@ -182,9 +196,9 @@ def without_secrets(docs: DataFrame, text: str = "text", length: str | None = "n
 def _without_secrets(docs: DataFrame, text: str, length: str | None) -> DataFrame:
     ledger = BlobLedger(docs.sparkSession)
     ledger.update(docs, text)
-    found = ledger.rows().where(F.size("spans") > 0).select(F.col("blob").alias("b_blob"), F.col("spans").alias("b_spans"))
+    found = gaps(ledger.rows().where(F.size("spans") > 0))
     joined = docs.withColumn("b_blob", blob_of(F.col(f"`{text}`"))).join(found, "b_blob", "left")
-    clean = F.when(F.col("b_spans").isNull(), F.col(f"`{text}`")).otherwise(redact(F.col(f"`{text}`"), F.col("b_spans")))
+    clean = F.when(F.col("b_on").isNull(), F.col(f"`{text}`")).otherwise(redact(F.col(f"`{text}`"), F.col("b_gaps"), F.col("b_on")))
     out = joined.withColumn("b_text", clean)
     columns = []
     for c in docs.columns:
@@ -192,7 +206,7 @@ def _without_secrets(docs: DataFrame, text: str, length: str | None) -> DataFram
         if c == text:
             column = F.col("b_text")
         elif c == length:
-            column = F.when(F.col("b_spans").isNull(), column).otherwise(F.length("b_text").cast(docs.schema[c].dataType))
+            column = F.when(F.col("b_on").isNull(), column).otherwise(F.length("b_text").cast(docs.schema[c].dataType))
         columns.append(column.alias(c))
     return out.select(*columns)
 
@@ -201,7 +215,7 @@ def digest(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFram
     """Per document: counts of the base kinds, the digest of their spans, and all spans in print."""
     ledger = BlobLedger(docs.sparkSession)
     ledger.update(docs, text)
-    found = ledger.findings(docs.select(key, F.col(f"`{text}`").alias("text")))
+    found = ledger.findings(only(docs, key, text), text)
     count = lambda i: F.size(F.filter("b_spans", lambda s: s["rule"] == i)).cast("bigint")
     base = printed(F.col("b_spans"), first=len(BASE))
     return found.select(
