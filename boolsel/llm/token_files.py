@@ -43,9 +43,9 @@ from boolsel.llm.words import slices
 MAGIC = "S8BTOK1"
 BLOCK_IDS = 1 << 18
 #: Bytes that a worker remembers of pieces, twice over.
-PIECES_BYTES = 32_000_000
+PIECES_BYTES = 40_000_000
 #: Bytes of text whose distinct parts are found at once.
-SLICE = 8_000_000
+SLICE = 12_000_000
 _CUT = re.compile(r" (?=\S)")
 # Fixed value: the rule by which byte-level vocabularies cut texts to pieces.
 _PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
